@@ -7,9 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from evalpipe.llm import language_id, quality
 from evalpipe.llm.decontaminate import contamination
 from evalpipe.llm.exact_dedup import exact_classes
 from evalpipe.llm.licenses import license_scan
+from evalpipe.llm.sampling import is_training
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
@@ -27,6 +29,18 @@ def op2_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
 
 
+def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    out = language_id.identify(docs.drop("lang"), language_id.fit_from(docs))
+    return out.select("doc_id", (~is_training()).alias("held_out"), "lang_pred", "score", "rejected")
+
+
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents", "doc_id", "text")
+    out = quality.score(docs, quality.fit_from(docs, _table(spark, sf_dir, "labels", "doc_id", "quality")))
+    return out.select("doc_id", (~is_training()).alias("held_out"), "score", "predicted")
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_classes(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
