@@ -7,9 +7,10 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evalpipe.llm import language_id, quality
+from evalpipe.llm import language_id, packing, quality, token_store
 from evalpipe.llm.decontaminate import contamination
 from evalpipe.llm.exact_dedup import exact_classes
+from evalpipe.llm.frames import Scratch
 from evalpipe.llm.licenses import license_scan
 from evalpipe.llm.sampling import is_training
 
@@ -35,12 +36,29 @@ def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", (~is_training()).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def _vocabulary() -> str:
+    from evalpipe import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op5_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = Scratch(spark).path("tokens")
+    token_store.write_tokens(_table(spark, sf_dir, "documents", "doc_id", "text"), path, _vocabulary(), end_id=2)
+    return token_store.digests(spark, path)
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents", "doc_id", "text")
     out = quality.score(docs, quality.fit_from(docs, _table(spark, sf_dir, "labels", "doc_id", "quality")))
     return out.select("doc_id", (~is_training()).alias("held_out"), "score", "predicted")
 
 
+def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    parts = packing.pieces(_table(spark, sf_dir, "documents", "doc_id", "text"), _vocabulary(), end_id=0)
+    return packing.pack(parts, Scratch(spark))
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_classes(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
