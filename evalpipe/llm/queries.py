@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evalpipe.llm import language_id, packing, quality, token_store
+from evalpipe.llm import language_id, packing, quality, token_store, warc
 from evalpipe.llm.decontaminate import contamination
 from evalpipe.llm.exact_dedup import exact_classes
 from evalpipe.llm.frames import Scratch
@@ -63,6 +63,14 @@ def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_classes(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark)
+    path = scratch.path("archives")
+    warc.write_archives(_table(spark, sf_dir, "pages", "page_id", "url", "html"), path)
+    entries = scratch.keep(warc.read_captures(spark, path), "captures")
+    return warc.merge_index(entries).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: f for k, f in globals().items() if k.startswith("op") and k[2].isdigit()}
 
