@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evalpipe.llm import language_id, packing, quality, token_store, warc
+from evalpipe.llm import language_id, near_dup, packing, quality, token_store, warc
 from evalpipe.llm.decontaminate import contamination
 from evalpipe.llm.exact_dedup import exact_classes
 from evalpipe.llm.frames import Scratch
@@ -36,6 +36,10 @@ def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", (~is_training()).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def op4_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.classes(_table(spark, sf_dir, "documents", "doc_id", "text"), Scratch(spark))
+
+
 def _vocabulary() -> str:
     from evalpipe import _tokenizer_assets
 
