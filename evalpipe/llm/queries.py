@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evalpipe.llm import language_id, near_dup, packing, quality, token_store, warc
+from evalpipe.llm import language_id, near_dup, packing, quality, substring_dedup, token_store, warc
 from evalpipe.llm.decontaminate import contamination
 from evalpipe.llm.exact_dedup import exact_classes
 from evalpipe.llm.frames import Scratch
@@ -63,6 +63,11 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(parts, Scratch(spark))
 
 
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = substring_dedup.remove_repeats(_table(spark, sf_dir, "documents", "doc_id", "text"), Scratch(spark))
+    return out.select("doc_id", "n_words", "n_removed", "kept_sha256")
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_classes(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -101,6 +106,15 @@ def oracle_sql() -> dict[str, str]:
             SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit,
                    CAST(coalesce(n_items, 0) AS BIGINT) AS n_items, sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
             FROM d LEFT JOIN hw USING (doc_id) LEFT JOIN it USING (doc_id)""",
+        "op8_substring_dedup": r"""
+            WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+            g AS (SELECT doc_id, i, array_to_string(w[i : i + 12], ' ') AS g FROM (SELECT doc_id, w, unnest(range(1, len(w) - 11)) AS i FROM d WHERE len(w) >= 13)),
+            m AS (SELECT doc_id, i, min(doc_id) OVER (PARTITION BY g) AS first_id FROM g),
+            gone AS (SELECT DISTINCT doc_id, unnest(range(i, i + 13)) AS p FROM m WHERE first_id < doc_id),
+            x AS (SELECT doc_id, list(p) AS ps FROM gone GROUP BY doc_id)
+            SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(len(ps), 0) AS BIGINT) AS n_removed,
+                   sha256(coalesce(array_to_string(list_transform(list_filter(list_zip(w, range(1, len(w) + 1)), lambda z: NOT list_contains(coalesce(ps, []), z[2])), lambda z: z[1]), ' '), '')) AS kept_sha256
+            FROM d LEFT JOIN x USING (doc_id)""",
         "op9_exact_dedup": """
             SELECT doc_id, max(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = max(doc_id) OVER w AS kept,
                    sha256(coalesce(text, '')) AS text_sha256
