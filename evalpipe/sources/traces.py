@@ -58,7 +58,7 @@ def two_stacks(spark: SparkSession, sf_dir: str, top_n: int = 10) -> DataFrame:
     out = []
     for stack, order in (("base", [F.desc("n_chars"), F.asc("doc_id")]), ("test", [F.sha2(F.col("doc_id").cast("string"), 256).asc(), F.asc("doc_id")])):
         w = Window.partitionBy("query_id").orderBy(*order)
-        out.append(d.select("query_id", "lang", F.lit(stack).alias("stack"), F.col("doc_id").alias("result_id"), F.row_number().over(w).alias("rank")).where(F.col("rank") <= top_n))
+        out.append(d.select("query_id", "lang", F.lit(stack).alias("stack"), F.col("doc_id").alias("result_id"), F.row_number().over(w).cast("long").alias("rank")).where(F.col("rank") <= top_n))
     return out[0].union(out[1])
 
 
