@@ -1,6 +1,6 @@
 """Imports every module that registers queries."""
 
-from evalpipe.operators import archive, quality  # noqa: F401
+from evalpipe.operators import archive, quality, queueing  # noqa: F401
 from evalpipe.plans.registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]
