@@ -1,6 +1,6 @@
 """Imports every module that registers queries."""
 
-from evalpipe.operators import archive, backoff, lifecycle, modes, quality, queueing  # noqa: F401
+from evalpipe.operators import archive, backoff, hosting, lifecycle, modes, quality, queueing, quota  # noqa: F401
 from evalpipe.plans.registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]
