@@ -1,6 +1,7 @@
 """Imports every module that registers queries."""
 
 from evalpipe.operators import archive, backoff, hosting, lifecycle, modes, quality, queueing, quota, telemetry  # noqa: F401
+from evalpipe.plans import basics  # noqa: F401
 from evalpipe.plans.registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]
