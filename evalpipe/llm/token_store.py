@@ -28,6 +28,7 @@ from evalpipe.llm.tokens import tokenizer, widened
 from evalpipe.llm.words import mix
 
 SHARD_IDS = 1 << 20
+MOST_PARTS = 200_000
 SHARD_DOCS = 1 << 14
 _U = np.uint64
 _BUCKET = 4  # keys a bucket, on average
@@ -178,6 +179,8 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
                     raw = [widened(view[int(offs[i]) * width : (int(offs[i]) + int(lens[i])) * width], kind) for i in some]
                     yield pa.RecordBatch.from_arrays([pa.array(keys[lo : lo + 2000], pa.int64()), pa.array([start + int(offs[i]) for i in some], pa.int64()), pa.array([int(lens[i]) for i in some], pa.int64()), pa.array([zlib.crc32(x) for x in raw], pa.int64()), pa.array(raw, pa.binary())], ["doc_id", "start", "n_tokens", "ids_crc32", "ids"])
 
+    if totals.limit(MOST_PARTS + 1).count() <= MOST_PARTS:  # one row a partition; the payloads then stay where they are
+        before = F.broadcast(before)
     placed = shards.join(before, "part").select((F.col("before") + F.col("start_in_part")).alias("start"), "id_bytes", "keys", "payload", "mph")
     return placed.mapInArrow(decode, "doc_id long, start long, n_tokens long, ids_crc32 long, ids binary")
 

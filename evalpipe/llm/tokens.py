@@ -9,16 +9,19 @@ from __future__ import annotations
 
 import json
 import re
+import sys
 import unicodedata
+from array import array
 from functools import lru_cache
 
 import numpy as np
 from tokenizers import Tokenizer
 
-CACHE_CHUNKS = 200_000
+CACHE_CHUNKS = 300_000
 _PLAIN = re.compile(rb"[!-~]+")
 #: The split pattern under which the plain path holds, and its ASCII form.
 _SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_SIMPLE = re.compile(rb"([A-Za-z]+)([!-/:-@\[-`{-~]*)")
 _WORD = re.compile(r"(\w+)([!-/:-@\[-`{-~]*)")
 _PIECES = re.compile(rb"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
 
@@ -58,19 +61,25 @@ class TextTokenizer:
         self.plain = self.by_chunk and [p.get("type") for p in parts[1:]] == ["ByteLevel"] and not parts[1].get("add_prefix_space")
         self.special = [t["content"].encode() for t in d.get("added_tokens") or []]
         self.dtype = np.dtype("<u2" if self.tok.get_vocab_size() <= 1 << 16 else "<u4")
+        self.code, self.model = ("H", "L" if array("L").itemsize == 4 else "I")[self.dtype.itemsize == 4], self.tok.model
         self.cache = _Cache(self._chunk, cache)
         self.pieces = _Cache(self._piece, cache)
 
     def _piece(self, piece: bytes) -> bytes:
-        return np.array([t.id for t in self.tok.model.tokenize(piece.decode())], self.dtype).tobytes()
+        ids = array(self.code, [t.id for t in self.model.tokenize(piece.decode())])
+        return ids.tobytes() if sys.byteorder == "little" else ids.byteswap() or ids.tobytes()
 
     def _chunk(self, chunk: bytes) -> bytes:
-        if self.plain and _PLAIN.fullmatch(chunk) and not any(s in chunk for s in self.special):
-            parts = _PIECES.findall(chunk.lower())
-            return self._piece(parts[0]) if len(parts) == 1 else b"".join([self.pieces[p] for p in parts])
+        if not self.plain:
+            return self._whole(chunk.decode())
+        if m := _SIMPLE.fullmatch(chunk):
+            word, tail = m.groups()
+            return self.pieces[word.lower()] + self.pieces[tail] if tail else self.pieces[word.lower()]
+        if _PLAIN.fullmatch(chunk) and not any(s in chunk for s in self.special):
+            return b"".join([self.pieces[p] for p in _PIECES.findall(chunk.lower())])
         text = chunk.decode()
-        if self.plain and (m := _WORD.fullmatch(text)) and m[1].isalpha() and "\u03a3" not in text and unicodedata.is_normalized("NFC", m[1]) and (low := m[1].lower()).isalpha():
-            word = self._piece(low.encode().decode("latin-1").translate(_VISIBLE).encode())
+        if (m := _WORD.fullmatch(text)) and m[1].isalpha() and "\u03a3" not in text and unicodedata.is_normalized("NFC", m[1]) and (low := m[1].lower()).isalpha():
+            word = self.pieces[low.encode().decode("latin-1").translate(_VISIBLE).encode()]
             return word + self.pieces[m[2].encode()] if m[2] else word
         return self._whole(text)
 
