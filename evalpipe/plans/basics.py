@@ -142,11 +142,14 @@ put("op_unpivot", lambda t: t("part").agg(F.min("p_size").alias("lo"), F.max("p_
 put("op_histogram", lambda t: t("orders").groupBy(F.width_bucket("o_totalprice", F.lit(0.0), F.lit(500000.0), F.lit(10)).alias("bucket")).agg(n()), "SELECT CAST(CASE WHEN o_totalprice < 0 THEN 0 WHEN o_totalprice >= 500000 THEN 11 ELSE floor(o_totalprice / 50000) + 1 END AS BIGINT) AS bucket, count(*) AS n FROM orders GROUP BY ALL")
 
 # Windows
-_W = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-put("op_win_rank", lambda t: t("orders").select("o_orderkey", F.row_number().over(_W).cast("long").alias("rn"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")).cast("long").alias("dr"), r(F.percent_rank().over(_W), "pr"), r(F.cume_dist().over(_W), "cd"), F.ntile(3).over(_W).cast("long").alias("nt")),
+def _w():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+put("op_win_rank", lambda t: t("orders").select("o_orderkey", F.row_number().over(_w()).cast("long").alias("rn"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")).cast("long").alias("dr"), r(F.percent_rank().over(_w()), "pr"), r(F.cume_dist().over(_w()), "cd"), F.ntile(3).over(_w()).cast("long").alias("nt")),
     "SELECT o_orderkey, row_number() OVER w AS rn, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS dr, round(percent_rank() OVER w, 4) AS pr, round(cume_dist() OVER w, 4) AS cd, ntile(3) OVER w AS nt FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
-put("op_win_offset", lambda t: t("orders").select("o_orderkey", F.lag("o_orderkey").over(_W).alias("prev"), F.lead("o_orderkey").over(_W).alias("next"), F.first("o_orderkey").over(_W).alias("first")), "SELECT o_orderkey, lag(o_orderkey) OVER w AS prev, lead(o_orderkey) OVER w AS next, first(o_orderkey) OVER w AS first FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
-put("op_win_rows", lambda t: t("orders").select("o_orderkey", r(F.sum("o_totalprice").over(_W.rowsBetween(Window.unboundedPreceding, 0)), "run", 2), r(F.sum("o_totalprice").over(_W.rowsBetween(-2, 0)), "last3", 2)), "SELECT o_orderkey, round(sum(o_totalprice) OVER (w ROWS UNBOUNDED PRECEDING), 2) AS run, round(sum(o_totalprice) OVER (w ROWS 2 PRECEDING), 2) AS last3 FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+put("op_win_offset", lambda t: t("orders").select("o_orderkey", F.lag("o_orderkey").over(_w()).alias("prev"), F.lead("o_orderkey").over(_w()).alias("next"), F.first("o_orderkey").over(_w()).alias("first")), "SELECT o_orderkey, lag(o_orderkey) OVER w AS prev, lead(o_orderkey) OVER w AS next, first(o_orderkey) OVER w AS first FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+put("op_win_rows", lambda t: t("orders").select("o_orderkey", r(F.sum("o_totalprice").over(_w().rowsBetween(Window.unboundedPreceding, 0)), "run", 2), r(F.sum("o_totalprice").over(_w().rowsBetween(-2, 0)), "last3", 2)), "SELECT o_orderkey, round(sum(o_totalprice) OVER (w ROWS UNBOUNDED PRECEDING), 2) AS run, round(sum(o_totalprice) OVER (w ROWS 2 PRECEDING), 2) AS last3 FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 put("op_win_range", lambda t: events_trace(t.spark, t.dir).select("request_id", F.count("*").over(Window.partitionBy("rater_id").orderBy("t").rangeBetween(-HOUR, 0)).alias("last_hour")), f"WITH e AS ({E_SQL}) SELECT request_id, count(*) OVER (PARTITION BY rater_id ORDER BY t RANGE BETWEEN {HOUR} PRECEDING AND CURRENT ROW) AS last_hour FROM e")
 
 
