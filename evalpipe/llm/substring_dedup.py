@@ -4,9 +4,9 @@ Words are renamed in rounds: the first round names runs of equal words and then
 symbols so far; a pair is formed where a left-type symbol meets a right-type one, types being bits of the symbols' names.
 Names are hashes of what they stand for, hence the same in every task without a lookup, and equal word sequences get equal
 symbols inside, up to what their ends may lose to unknown neighbours. For every window of `span` words the rounds tell
-which symbols depend on the window's words alone: its core. A window stands under one symbol of the highest round that
-leaves it a core (without a core, under its own name), the one with the smallest mixed name, so neighbouring windows mostly
-share it and equal windows always do.
+which symbols depend on the window's words alone: its core. A window stands under one symbol of its cores (without any,
+under its own name), the longest, of those the one with the smallest mixed name, so neighbouring windows mostly share it
+and equal windows always do. Long symbols are rarely shared by chance.
 
 1. `signatures`: each document's distinct symbols go to their name's partition, where those held by two documents or more
    are told; symbols that a batch holds twice are known at once, so a frequent one reaches the exchange once a batch.
@@ -52,6 +52,7 @@ def cores(h: np.ndarray, first: np.ndarray, span: int = SPAN, rounds: int = ROUN
     if not len(at):
         return at, np.zeros(0, _U)
     chosen = mix(windows(h, span)[at] + _U(0x77))
+    least = np.full(len(at), _NONE)
     edge = np.zeros(n + 1, bool)
     edge[first] = True
     new = edge[:n].copy()
@@ -84,13 +85,13 @@ def cores(h: np.ndarray, first: np.ndarray, span: int = SPAN, rounds: int = ROUN
         ok = np.flatnonzero(left < right)
         if not len(ok):
             break
-        key = mix(names + _U(level * 0x51ED2701))
+        key = (mix(names) >> _U(5)) | ((_U(31) - np.minimum(ends - starts, 31).astype(_U)) << _U(59))
         a, z = index[left[ok]], index[right[ok] - 1]
         best = key[a]
         for t in range(1, int((z - a).max()) + 1):
             best = np.minimum(best, key[np.minimum(a + t, z)])
-        chosen[ok] = best
-    return at, chosen
+        least[ok] = np.minimum(least[ok], best)
+    return at, np.where(least == _NONE, chosen, least)
 
 
 def _words(arr: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, tuple]]:
@@ -209,9 +210,14 @@ def signatures(docs: DataFrame, span: int = SPAN) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(scan, _TOLD)
 
 
+def _with_id(docs: DataFrame) -> DataFrame:
+    """Both joins of texts read this one plan, so that texts are shuffled once and the exchange is reused."""
+    return docs.select("doc_id", "text").where("doc_id IS NOT NULL")
+
+
 def shared_windows(docs: DataFrame, shared: DataFrame, span: int = SPAN) -> DataFrame:
     """(name, doc_id, known) of windows that stand under shared symbols. shared: doc_id, symbols."""
-    rows = docs.select("doc_id", "text").join(shared, "doc_id").select("doc_id", "text", "symbols")
+    rows = _with_id(docs).join(shared, "doc_id").select("doc_id", "text", "symbols")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -250,8 +256,9 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, span: int = SPAN, key: str
     shared = _settle(signatures(docs, span), True).join(reps, "doc_id", "left_semi").groupBy("doc_id").agg(F.collect_list("name").alias("symbols"))
     cut = _settle(shared_windows(docs, shared, span), False).groupBy("doc_id").agg(F.collect_set("name").alias("windows"))
     copies = own.join(first, ["name_a", "name_b", "n_words"]).where("rep < doc_id").select("doc_id", F.lit(True).alias("copy")).distinct()
-    marks = scratch.keep(cut.join(copies, "doc_id", "full_outer"), "marks")
-    rows = docs.join(marks, "doc_id", "left").select("doc_id", "text", "windows", "copy")
+    marks = cut.join(copies, "doc_id", "full_outer")
+    rows = _with_id(docs).join(marks, "doc_id", "left").select("doc_id", "text", "windows", "copy")
+    unnamed = docs.where("doc_id IS NULL").select("doc_id", "text", F.lit(None).cast("array<long>").alias("windows"), F.lit(None).cast("boolean").alias("copy"))
     schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.StringType())])
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -280,4 +287,4 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, span: int = SPAN, key: str
             kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array([r[i] for r in out], t) for i, t in enumerate(kinds))], schema.names)
 
-    return rows.mapInArrow(scan, schema)
+    return rows.mapInArrow(scan, schema).union(unnamed.mapInArrow(scan, schema))
