@@ -252,10 +252,11 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, span: int = SPAN, key: str
     docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     own = scratch.keep(names(docs), "names")
     first = own.where((F.col("n_words") >= span) & F.col("doc_id").isNotNull()).groupBy("name_a", "name_b", "n_words").agg(F.min("doc_id").alias("rep"))
-    reps = first.select(F.col("rep").alias("doc_id")).distinct()
-    shared = _settle(signatures(docs, span), True).join(reps, "doc_id", "left_semi").groupBy("doc_id").agg(F.collect_list("name").alias("symbols"))
+    classed = own.join(first, ["name_a", "name_b", "n_words"]).select("doc_id", "rep")
+    rep_of = classed.where("doc_id IS NOT NULL").distinct()  # a batch lists its first document of equal ones, the smallest stands for all
+    shared = _settle(signatures(docs, span), True).join(rep_of, "doc_id").groupBy(F.col("rep").alias("doc_id")).agg(F.collect_set("name").alias("symbols"))
     cut = _settle(shared_windows(docs, shared, span), False).groupBy("doc_id").agg(F.collect_set("name").alias("windows"))
-    copies = own.join(first, ["name_a", "name_b", "n_words"]).where("rep < doc_id").select("doc_id", F.lit(True).alias("copy")).distinct()
+    copies = classed.where("rep < doc_id").select("doc_id", F.lit(True).alias("copy")).distinct()
     marks = cut.join(copies, "doc_id", "full_outer")
     rows = _with_id(docs).join(marks, "doc_id", "left").select("doc_id", "text", "windows", "copy")
     unnamed = docs.where("doc_id IS NULL").select("doc_id", "text", F.lit(None).cast("array<long>").alias("windows"), F.lit(None).cast("boolean").alias("copy"))
