@@ -13,6 +13,7 @@ link when the sets' Jaccard similarity reaches the threshold. Steps, all over wh
    sets' symmetric difference). First every entry takes the best partner of the first block that has one; after those
    pairs are verified on the texts, answers are derived: entries already connected need no comparison, and the second
    reading of the lists compares only entries of different components, all of them.
+   Joins whose sides grow with the input are sort-merge at every size.
 4. Components of the verified links give each document its class.
 
 No cap is set on lists, partners or components, and a group of n near copies is connected by about n verified pairs.
@@ -269,30 +270,66 @@ def _candidates(g: dict[str, np.ndarray], percent: int, every: bool) -> Iterator
                 yield mine[new], other[new]
 
 
+#: Lists of at most so many entries are compared all together, by their distance in the sorted rows.
+SHORT = 16
+
+
+def _short(tok, n, rest, sk, comp, short, percent: int, every: bool) -> tuple[np.ndarray, np.ndarray]:
+    """What _candidates gives, for all short lists at once."""
+    found_i, found_j, found_d = [], [], []
+    for d in range(1, SHORT):
+        i = np.flatnonzero((tok[d:] == tok[:-d]) & short[d:] & (comp[d:] != comp[:-d]))
+        if not len(i):
+            continue
+        j = i + d
+        both = n[i] + n[j]
+        need = least_overlap(both, percent)
+        ok = (100 * n[i] >= percent * n[j]) & (1 + np.minimum(rest[i], rest[j]) >= need)
+        i, j, most = i[ok], j[ok], (both - 2 * need)[ok]
+        apart = np.bitwise_count(sk[i] ^ sk[j]).sum(1, dtype=np.int64)
+        fits = apart <= most
+        found_i.append(i[fits])
+        found_j.append(j[fits])
+        found_d.append(apart[fits])
+    if not found_i:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    i, j, d = np.concatenate(found_i), np.concatenate(found_j), np.concatenate(found_d)
+    if every:
+        return i, j
+    mine, other, d = np.concatenate([i, j]), np.concatenate([j, i]), np.concatenate([d, d])
+    o = np.lexsort((other, d, mine))
+    first = o[np.concatenate([[True], mine[o][1:] != mine[o][:-1]])] if len(o) else o
+    return mine[first], other[first]
+
+
 def candidate_pairs(lists: DataFrame, percent: int, every: bool) -> DataFrame:
-    """Distinct (a, b), a < b. lists: token, doc_id, n, pos, comp, sketch."""
+    """Distinct (a, b), a < b. lists: token, doc_id, n, pos, comp, sketch; an entry may come twice."""
     dealt = lists.repartition("token").sortWithinPartitions("token", "n", "pos", "doc_id").select("token", "doc_id", "n", "pos", "comp", "sketch")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in _grouped(batches):
-            tok = t["token"].to_numpy()
-            cut = np.flatnonzero(np.concatenate([[True], tok[1:] != tok[:-1], [True]]))
-            doc, n, pos, comp = (t[c].to_numpy() for c in ("doc_id", "n", "pos", "comp"))
+            tok, doc, n, pos, comp = (t[c].to_numpy() for c in ("token", "doc_id", "n", "pos", "comp"))
             raw = t["sketch"].combine_chunks()
             raw = raw.chunk(0) if isinstance(raw, pa.ChunkedArray) else raw
             sk = np.frombuffer(b"".join(raw.to_pylist()), _U).reshape(len(tok), SKETCH_WORDS)
-            a, b = [], []
-            for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
-                if hi - lo < 2 or (comp[lo:hi] == comp[lo]).all():
+            one = np.ones(len(tok), bool)
+            one[1:] = (tok[1:] != tok[:-1]) | (doc[1:] != doc[:-1])
+            tok, doc, n, pos, comp, sk = tok[one], doc[one], n[one].astype(np.int64), pos[one].astype(np.int64), comp[one], sk[one]
+            cut = np.flatnonzero(np.concatenate([[True], tok[1:] != tok[:-1], [True]]))
+            size = np.diff(cut)
+            i, j = _short(tok, n, n - pos - 1, sk, comp, np.repeat(size <= SHORT, size), percent, every)
+            a, b = [doc[i]], [doc[j]]
+            for lo, hi in zip(cut[:-1][size > SHORT].tolist(), cut[1:][size > SHORT].tolist(), strict=True):
+                if (comp[lo:hi] == comp[lo]).all():
                     continue
-                g = {"n": n[lo:hi].astype(np.int64), "pos": pos[lo:hi].astype(np.int64), "sketch": sk[lo:hi], "comp": comp[lo:hi]}
+                g = {"n": n[lo:hi], "pos": pos[lo:hi], "sketch": sk[lo:hi], "comp": comp[lo:hi]}
                 for i, j in _candidates(g, percent, every):
                     a.append(doc[lo + i])
                     b.append(doc[lo + j])
                     if sum(map(len, a)) > 1 << 20:
                         yield _pairs(a, b)
                         a, b = [], []
-            if a:
+            if a and sum(map(len, a)):
                 yield _pairs(a, b)
 
     def _pairs(a: list, b: list) -> pa.RecordBatch:
@@ -306,7 +343,7 @@ def candidate_pairs(lists: DataFrame, percent: int, every: bool) -> DataFrame:
 def verify(pairs: DataFrame, texts: DataFrame, k: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """(a, b, overlap, joined) of the pairs that link, by their texts' sets."""
     ta, tb = texts.select(F.col("rep").alias("a"), F.col("text").alias("ta")), texts.select(F.col("rep").alias("b"), F.col("text").alias("tb"))
-    full = pairs.join(ta, "a").join(tb, "b").select("a", "b", "ta", "tb")
+    full = pairs.hint("merge").join(ta, "a").hint("merge").join(tb, "b").select("a", "b", "ta", "tb")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for big in batches:
@@ -335,16 +372,21 @@ def classes(docs: DataFrame, scratch: Scratch, k: int = WORDS, percent: int = PE
     node = scratch.keep(own.join(same, ["set_a", "set_b", "n"], "left").select("doc_id", "n", "rep", "sketch"), "nodes")
     posts = scratch.keep(lists_of_many(postings(docs, order, k, percent)), "lists")
     by_id = node.where("rep IS NOT NULL").select("doc_id", "rep", "sketch").dropDuplicates(["doc_id", "rep"])
-    lists = scratch.keep(posts.join(by_id, "doc_id").select("token", F.col("rep").alias("doc_id"), "n", "pos", "sketch").dropDuplicates(["token", "doc_id"]), "sketched")
-    scratch.drop(posts)
+    lists = posts.join(by_id, "doc_id").select("token", F.col("rep").alias("doc_id"), "n", "pos", "sketch")
     found = scratch.keep(candidate_pairs(lists.withColumn("comp", F.col("doc_id")), percent, every=False), "pairs")
     wanted = found.select(F.col("a").alias("rep")).union(found.select("b")).distinct()
-    texts = scratch.keep(docs.join(wanted, docs["doc_id"] == wanted["rep"], "left_semi").select(F.col("doc_id").alias("rep"), "text").dropDuplicates(["rep"]), "texts")
+    texts = scratch.keep(docs.join(wanted.hint("merge"), docs["doc_id"] == wanted["rep"], "left_semi").select(F.col("doc_id").alias("rep"), "text").dropDuplicates(["rep"]), "texts")
     links = scratch.keep(verify(found, texts, k, percent).select("a", "b"), "verified")
     comp = components(links, scratch)
-    after = lists.join(comp, lists["doc_id"] == comp["node"], "left").select("token", "doc_id", "n", "pos", "sketch", F.coalesce("label", "doc_id").alias("comp"))
-    more = scratch.keep(candidate_pairs(after, percent, every=True).join(found, ["a", "b"], "left_anti"), "more")
-    scratch.drop(lists, found)
+    # only sets with a candidate, in lists that still hold two components, are read again, and only then get their sketches
+    partners = by_id.join(wanted.hint("merge"), "rep", "left_semi")  # a set without any candidate above has none here
+    classed = partners.join(comp.hint("merge"), partners["rep"] == comp["node"], "left").select("doc_id", "rep", F.coalesce("label", "rep").alias("comp"))
+    slim = posts.join(classed.hint("merge"), "doc_id").select("token", F.col("rep").alias("doc_id"), "n", "pos", "comp").repartition("token")
+    open_ = slim.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
+    after = slim.join(open_.hint("merge"), "token", "left_semi")
+    sketches = by_id.select(F.col("rep").alias("doc_id"), "sketch").dropDuplicates(["doc_id"])
+    more = scratch.keep(candidate_pairs(after.join(sketches.hint("merge"), "doc_id"), percent, every=True).join(found, ["a", "b"], "left_anti"), "more")
+    scratch.drop(posts, found)
     all_links = links.union(verify(more, texts, k, percent).select("a", "b"))
     final = components(all_links, scratch)
     out = node.join(final, node["rep"] == final["node"], "left")
