@@ -64,13 +64,14 @@ def drain_priority(ticks: DataFrame, capacity: int, classes: list[str]) -> DataF
 
 def task_departures(tasks: DataFrame, drained: DataFrame, by: tuple[str, ...] = ("rater_id",), tick_us: int = HOUR) -> DataFrame:
     """Each task's arrival and departure tick (null while it waits at the end): the k-th task leaves in the first tick whose
-    cumulative departures reach k. One sort brings tasks and ticks together; the next tick's mark is carried back."""
+    cumulative departures reach k. One sort brings tasks and ticks together; the next tick's mark is carried back to the tasks before it."""
     w = Window.partitionBy(*by).orderBy("t", "request_id")
     k = tasks.select(*by, "request_id", F.floor(F.col("t") / F.lit(tick_us)).cast("long").alias("arrived"), F.row_number().over(w).cast("long").alias("k"))
     cum = drained.select(*by, "tick", F.sum("departed").over(Window.partitionBy(*by).orderBy("tick")).alias("k")).groupBy(*by, "k").agg(F.min("tick").alias("tick")).where("k > 0")
     both = k.select(*by, "k", F.lit(0).alias("what"), "request_id", "arrived", F.lit(None).cast("long").alias("tick")).union(cum.select(*by, "k", F.lit(1).alias("what"), F.lit(None).cast(k.schema["request_id"].dataType).alias("request_id"), F.lit(None).cast("long").alias("arrived"), "tick"))
-    ahead = Window.partitionBy(*by).orderBy("k", "what").rowsBetween(0, Window.unboundedFollowing)
-    return both.withColumn("left", F.first("tick", ignorenulls=True).over(ahead)).where("what = 0").select(*by, "request_id", "arrived", "left", (F.col("left") - F.col("arrived")).alias("wait"))
+    # read backwards: a frame that only grows costs one step a row, one that shrinks would be recomputed for each
+    back = Window.partitionBy(*by).orderBy(F.desc("k"), F.desc("what")).rowsBetween(Window.unboundedPreceding, 0)
+    return both.withColumn("left", F.last("tick", ignorenulls=True).over(back)).where("what = 0").select(*by, "request_id", "arrived", "left", (F.col("left") - F.col("arrived")).alias("wait"))
 
 
 def burstiness(ticks: DataFrame, value: str, *by: str) -> DataFrame:
