@@ -17,7 +17,7 @@ from functools import lru_cache
 import numpy as np
 from tokenizers import Tokenizer
 
-CACHE_CHUNKS = 300_000
+CACHE_CHUNKS = 450_000
 _PLAIN = re.compile(rb"[!-~]+")
 #: The split pattern under which the plain path holds, and its ASCII form.
 _SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
