@@ -1,7 +1,7 @@
 """WARC archives of captured pages and their capture index.
 
-Records are written by Spark's text writer with the record terminator as line separator, so the files are plain WARC on
-any file system Spark knows, rolled after a number of records. Of captures with equal payloads one is a response and the
+Records are written by Spark's text writer with the record terminator as line separator, so the files are WARC, whole-file
+gzip by default, on any file system Spark knows, rolled after a number of records; offsets count uncompressed bytes. Of captures with equal payloads one is a response and the
 others are revisits that refer to it; payloads are compared by SHA-1 and length.
 
 The index is an external merge: reading gives capture entries; they are dealt by range of (URL key, timestamp, record),
@@ -16,6 +16,7 @@ row is a record of its own; an empty table writes no record and reads an empty i
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
 import pickle
 import re
@@ -67,7 +68,7 @@ def record(page_id: int | None, url: str | None, payload: str, captured: str, re
     return "\r\n".join(head) + "\r\n\r\n" + http + ("" if revisit else payload)
 
 
-def write_archives(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", payload: str = "html", captured: str | None = None, crawl_date: str = "2024-01-01T00:00:00Z", min_bytes: int = 0, records_per_file: int = RECORDS_PER_FILE) -> None:
+def write_archives(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", payload: str = "html", captured: str | None = None, crawl_date: str = "2024-01-01T00:00:00Z", min_bytes: int = 0, records_per_file: int = RECORDS_PER_FILE, compression: str = "gzip") -> None:
     """Writes a record a row. `captured` names a column of WARC dates as text; without it all have the crawl date."""
     when = F.lit(crawl_date) if captured is None else F.coalesce(F.col(captured).cast("string"), F.lit(crawl_date))
     rows = pages.select(F.col(key).cast("long").alias("id"), F.col(url).alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body"), when.alias("captured"))
@@ -83,7 +84,7 @@ def write_archives(pages: DataFrame, path: str, key: str = "page_id", url: str =
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.string())], ["value"])
 
     built = told.select("id", "url", "body", "captured", "first").mapInArrow(build, "value string")
-    built.write.option("lineSep", END).option("maxRecordsPerFile", records_per_file).text(path)
+    built.write.option("lineSep", END).option("maxRecordsPerFile", records_per_file).option("compression", compression).text(path)
 
 
 def parse(data: bytes) -> Iterator[tuple[dict[str, str], bytes, int, int]]:
@@ -108,7 +109,7 @@ def _page(urn: str) -> int | None:
 def read_captures(spark: SparkSession, path: str) -> DataFrame:
     """One entry a record; a response's digest and length are taken from its payload and held against its header."""
     try:
-        files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path).select("path", "content")
+        files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt*").load(path).select("path", "content")
     except AnalysisException:
         return spark.createDataFrame([], ENTRY)
 
@@ -116,6 +117,7 @@ def read_captures(spark: SparkSession, path: str) -> DataFrame:
         for b in batches:
             for r in range(b.num_rows):
                 name, data = b.column(0)[r].as_py(), b.column(1)[r].as_py()
+                data = gzip.decompress(data) if name.endswith(".gz") else data
                 out = []
                 for head, block, at, n in parse(data):
                     http, _, body = block.partition(b"\r\n\r\n")
