@@ -116,6 +116,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, room: int = ROOM, end_id: int =
 
 def pack(parts: DataFrame, scratch: Scratch, room: int = ROOM) -> DataFrame:
     """The pieces with sequence_id and offset. The driver sees one count a length."""
+    parts = scratch.keep(parts, "cut")  # finding the ranges reads the pieces once more, which mustn't encode them again
     dealt = parts.repartitionByRange("length", "doc_id", "piece").sortWithinPartitions("length")
     names = [*parts.columns, "part", "nth"]
 
