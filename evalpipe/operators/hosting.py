@@ -153,9 +153,36 @@ _D = f"WITH {_CAPS}, k AS (SELECT rater_id, request_id, t // {HOUR} AS arrived,
 
 @query("wl_latency", _D + " SELECT k.rater_id, arrived // 24 AS day, count(*) AS n, round(quantile_cont(cum.tick - arrived, 0.75), 4) AS p75_hours FROM k JOIN cum ON k.rater_id = cum.rater_id AND k.k > lo AND k.k <= hi GROUP BY ALL")
 def wl_latency(spark, sf_dir):
-    """75th percentile of the wait by day of two raters with a twentyfold difference in allocation."""
+    """75th percentile of the wait by day of two raters with a twentyfold difference in allocation, a fixed one at every size.
+    Tasks that wait at the last arrival are followed to their end (the twin leaves them out)."""
     from evalpipe.operators.queueing import task_departures
 
     e = events_trace(spark, sf_dir).where("rater_id IN ('click', 'view')")
-    d = task_departures(e, drain(arrivals(e), F.when(F.col("rater_id") == "click", 60).otherwise(3))).where("left IS NOT NULL")
-    return d.groupBy("rater_id", F.floor(F.col("arrived") / 24).cast("long").alias("day")).agg(F.count("*").alias("n"), F.round(F.expr("percentile(wait, 0.75)"), 4).alias("p75_hours"))
+    cap = F.when(F.col("rater_id") == "click", 60).otherwise(3)
+    return latency_p75(task_departures(e, drain(arrivals(e), cap), capacity=cap), "rater_id")
+
+
+def latency_p75(departures: DataFrame, *by: str) -> DataFrame:
+    return departures.groupBy(*by, F.floor(F.col("arrived") / 24).cast("long").alias("day")).agg(F.count("*").alias("n"), F.round(F.expr("percentile(wait, 0.75)"), 4).alias("p75_hours"))
+
+
+# first come, first served at c a tick: task k (from 0) leaves in tick floor((k + max of c * arrived - k up to it) / c)
+_W6 = f"WITH e AS ({E_SQL}), c AS (SELECT greatest(1, CAST(round(3 * count(*) / 10000) AS BIGINT)) AS c FROM e), lo AS (SELECT 1 AS g, rater_id, CAST(count(*) AS DOUBLE) AS load FROM e WHERE rater_id IN ('click', 'view') GROUP BY ALL), {rebalance_sql('lo', '(SELECT 21 * c FROM c)', 'g', 'rb')}, cp AS (SELECT 'dedicated' AS kind, rater_id, CASE rater_id WHEN 'click' THEN 20 * c ELSE c END AS cap FROM lo, c UNION ALL SELECT 'shared', rater_id, replicas FROM rb), k AS (SELECT kind, rater_id, cap, t // {HOUR} AS arrived, row_number() OVER (PARTITION BY kind, rater_id ORDER BY t, request_id) - 1 AS k FROM e JOIN cp USING (rater_id)), d AS (SELECT *, (k + max(cap * arrived - k) OVER (PARTITION BY kind, rater_id ORDER BY k)) // cap AS lt FROM k)"
+
+
+@query("wl_latency_pool", _W6 + " SELECT kind, rater_id, arrived // 24 AS day, count(*) AS n, round(quantile_cont(lt - arrived, 0.75), 4) AS p75_hours FROM d GROUP BY ALL")
+def wl_latency_pool(spark, sf_dir):
+    """The same with the capacity scaled to the trace (three an hour for 10,000 requests): dedicated, and as a pool of the
+    same total shared by load."""
+    from evalpipe.operators.queueing import task_departures
+
+    trace = events_trace(spark, sf_dir)
+    c = max(1, int(3 * trace.count() / 10_000 + 0.5))
+    e = trace.where("rater_id IN ('click', 'view')")
+    t = arrivals(e)
+    load = t.groupBy("rater_id").agg(F.sum("n").cast("double").alias("load")).withColumn("g", F.lit(1))
+    reps = rebalance(load, 21 * c, "g").select(F.lit("shared").alias("kind"), "rater_id", F.col("replicas").alias("cap"))
+    own = load.select(F.lit("dedicated").alias("kind"), "rater_id", F.when(F.col("rater_id") == "click", 20 * c).otherwise(c).cast("long").alias("cap"))
+    caps = F.broadcast(own.union(reps))  # two rows a rater
+    d = task_departures(e.join(caps, "rater_id"), drain(t.join(caps, "rater_id"), F.col("cap"), ("kind", "rater_id", "cap")), ("kind", "rater_id", "cap"), capacity=F.col("cap"))
+    return latency_p75(d, "kind", "rater_id")

@@ -62,16 +62,22 @@ def drain_priority(ticks: DataFrame, capacity: int, classes: list[str]) -> DataF
     return out.withColumn("departed", (F.col("n") + F.coalesce(F.lag("backlog").over(by), F.lit(0)) - F.col("backlog")).cast("long"))
 
 
-def task_departures(tasks: DataFrame, drained: DataFrame, by: tuple[str, ...] = ("rater_id",), tick_us: int = HOUR) -> DataFrame:
-    """Each task's arrival and departure tick (null while it waits at the end): the k-th task leaves in the first tick whose
-    cumulative departures reach k. One sort brings tasks and ticks together; the next tick's mark is carried back to the tasks before it."""
+def task_departures(tasks: DataFrame, drained: DataFrame, by: tuple[str, ...] = ("rater_id",), tick_us: int = HOUR, capacity: Column | int | None = None) -> DataFrame:
+    """Each task's arrival and departure tick: the k-th task leaves in the first tick whose cumulative departures reach k.
+    One sort brings tasks and ticks together; the next tick's mark is carried back to the tasks before it. What still waits
+    after the last tick has null, or leaves at `capacity` a tick from then on (a Column of `by`), if it is given."""
     w = Window.partitionBy(*by).orderBy("t", "request_id")
     k = tasks.select(*by, "request_id", F.floor(F.col("t") / F.lit(tick_us)).cast("long").alias("arrived"), F.row_number().over(w).cast("long").alias("k"))
     cum = drained.select(*by, "tick", F.sum("departed").over(Window.partitionBy(*by).orderBy("tick")).alias("k")).groupBy(*by, "k").agg(F.min("tick").alias("tick")).where("k > 0")
     both = k.select(*by, "k", F.lit(0).alias("what"), "request_id", "arrived", F.lit(None).cast("long").alias("tick")).union(cum.select(*by, "k", F.lit(1).alias("what"), F.lit(None).cast(k.schema["request_id"].dataType).alias("request_id"), F.lit(None).cast("long").alias("arrived"), "tick"))
     # read backwards: a frame that only grows costs one step a row, one that shrinks would be recomputed for each
     back = Window.partitionBy(*by).orderBy(F.desc("k"), F.desc("what")).rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("left", F.last("tick", ignorenulls=True).over(back)).where("what = 0").select(*by, "request_id", "arrived", "left", (F.col("left") - F.col("arrived")).alias("wait"))
+    x = both.withColumn("left", F.last("tick", ignorenulls=True).over(back)).where("what = 0")
+    if capacity is not None:
+        end = drained.groupBy(*by).agg(F.max("tick").alias("end"), F.sum("departed").alias("served"))  # a row a rater
+        c = F.lit(capacity) if isinstance(capacity, int) else capacity
+        x = x.join(F.broadcast(end), [*by]).withColumn("left", F.coalesce("left", F.col("end") + F.floor((F.col("k") - F.col("served") - 1) / c).cast("long") + 1))
+    return x.select(*by, "request_id", "arrived", "left", (F.col("left") - F.col("arrived")).alias("wait"))
 
 
 def burstiness(ticks: DataFrame, value: str, *by: str) -> DataFrame:
@@ -144,9 +150,10 @@ def queue_priority(spark, sf_dir):
 
 @query("queue_fifo", f"WITH {ticks_sql('rater_id')}, {drain_sql('3')}, {_DEPART} SELECT rater_id, CASE WHEN requester_id % 20 < 17 THEN 'high' ELSE 'low' END AS priority_class, count(*) AS n, round(avg(cum.tick - k.arrived), 6) AS mean_wait FROM k JOIN (SELECT event_id AS request_id, user_id AS requester_id FROM events) u USING (request_id) JOIN cum USING (rater_id) WHERE k.k > cum.lo AND k.k <= cum.hi GROUP BY ALL")
 def queue_fifo(spark, sf_dir):
-    """Served in order of arrival: both classes wait alike."""
+    """Served in order of arrival: both classes wait alike. Tasks that wait at the last arrival are followed to their end (the
+    twin leaves them out)."""
     e = events_trace(spark, sf_dir)
-    x = task_departures(e, drain(arrivals(e), 3)).where("left IS NOT NULL").join(e.select("request_id", "priority_class"), "request_id")
+    x = task_departures(e, drain(arrivals(e), 3), capacity=3).join(e.select("request_id", "priority_class"), "request_id")
     return x.groupBy("rater_id", "priority_class").agg(F.count("*").alias("n"), F.round(F.avg("wait"), 6).alias("mean_wait"))
 
 
