@@ -18,14 +18,16 @@ from evalpipe.sources.traces import events_trace
 SIMULATED = "rater_id string, mode string, tick long, arrived long, sent long, succeeded long, errors long, refused long, failed long, waiting long"
 
 
-def replay(arrived: list[int], capacity: int, mode: str, tick_s: float, attempts: int = DEFAULT.max_attempts, drain_ticks: int = 2000) -> list[tuple[int, ...]]:
-    """(arrived, sent, succeeded, errors, refused, failed, waiting) of each tick, until all is done or drain_ticks more."""
+def replay(arrived: list[int], capacity: int, mode: str, tick_s: float, attempts: int = DEFAULT.max_attempts) -> list[tuple[int, ...]]:
+    """(arrived, sent, succeeded, errors, refused, failed, waiting) of each tick, until every task has succeeded or failed.
+    Each tick with tasks due ends one of them at least, and waits are bounded by the back-off cap, so this comes to an end."""
+    if capacity < 1:
+        raise ValueError("a replay needs a capacity of one or more")
     due: dict[int, dict[int, int]] = {}
     out, waiting, rate = [], 0, float(max(capacity, 1) * 4)
-    for t in range(len(arrived) + drain_ticks):
+    t = -1
+    while (t := t + 1) < len(arrived) or waiting:
         new = arrived[t] if t < len(arrived) else 0
-        if t >= len(arrived) and not waiting:
-            break
         ready = due.pop(t, {})
         if new:
             ready[0] = ready.get(0, 0) + new

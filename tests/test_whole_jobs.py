@@ -4,7 +4,9 @@ import random
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
+from evalpipe.operators.modes import replay
 from evalpipe.operators.queueing import arrivals, drain, task_departures
 from evalpipe.plans.catalogue import QUERIES
 from evalpipe.sources.traces import E_SQL
@@ -71,3 +73,20 @@ def test_pool_latency_equals_its_twin_where_capacity_is_scaled(spark, big):
     got = sorted(tuple(r) for r in QUERIES["wl_latency_pool"](spark, BIG).select(cols).collect())
     want = sorted(big.sql(f"SELECT {', '.join(cols)} FROM ({ORACLES['wl_latency_pool']})").fetchall())
     assert got == want and sum(r[3] for r in got) == 2 * (19_863 + 19_941)
+
+
+@pytest.mark.parametrize("mode", ["integrated", "isolated"])
+def test_replay_ends_every_task(mode):
+    rows = replay([5] * 1000, 1, mode, 300.0)
+    assert rows[-1][6] == 0 and sum(r[2] + r[5] for r in rows) == 5000
+    assert all(r[6] for r in rows[1000:-1])
+
+
+def test_modes_account_for_a_rater_with_most_requests(spark, tmp_path):
+    """One rater holds a third and more of 100,000 requests."""
+    x = spark.read.parquet(f"{BIG}/events.parquet")
+    x.withColumn("event_type", F.when(F.col("event_id") % 6 == 0, "click").otherwise(F.col("event_type"))).write.parquet(f"{tmp_path}/events.parquet")
+    for name in ("wl_modes", "base_isolated"):
+        rows = QUERIES[name](spark, str(tmp_path)).collect()
+        assert sum(r["arrived"] for r in rows if r["mode"] == "isolated") == 100_000
+        assert all(r["arrived"] == r["succeeded"] + r["failed"] for r in rows)
