@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from evalpipe.config import DAY, HOUR, SECOND
+from evalpipe.config import DAY, DEFAULT, HOUR, SECOND
 from evalpipe.operators.archive import chain_sql, classify_trace
 from evalpipe.operators.backoff import attempts_sql, run_retries
+from evalpipe.operators.queueing import arrivals, drain, task_departures
 from evalpipe.operators.quality import F_SQL, agree_sql, agreement, features, judged
 from evalpipe.plans.registry import query
 from evalpipe.sources.tables import table
@@ -121,6 +122,68 @@ def wl_cold_day(spark, sf_dir):
     return g.withColumn("hit_rate", F.round(1 - F.col("misses") / F.col("requests"), 6)).withColumn("cold", F.col("day") == _COLD)
 
 
+def stages_replayed(requests: DataFrame, batch: int = DEFAULT.batch_size, p_fail: float = 1 / 3) -> DataFrame:
+    """A row a day of the staged rates, replayed: misses are tried until they succeed, every try at its own time; tries queue
+    at their rater's quota, three an hour for 10,000 requests of the trace, until all have left. Latency is that of the misses,
+    in hours to their last try, by day of arrival. requests: with hit."""
+    cap = max(1, int(3 * requests.count() / 10_000 + 0.5))
+    waits = [0.0]
+    for i in range(DEFAULT.max_attempts - 1):
+        waits.append(waits[-1] + min(DEFAULT.backoff_base_s * DEFAULT.backoff_factor**i, DEFAULT.backoff_cap_s))
+    tries = run_retries(requests.where("NOT hit"), F.lit(p_fail)).select("request_id", "rater_id", F.col("t").alias("t0"), F.explode(F.slice(F.array(*[F.lit(int(w * SECOND)) for w in waits]), F.lit(1), F.col("attempts").cast("int"))).alias("w"))
+    tries = tries.withColumn("t", F.col("t0") + F.col("w"))
+    left = task_departures(tries, drain(arrivals(tries), cap), capacity=cap)
+    day = lambda c, us: F.floor(F.col(c) / F.lit(us)).cast("long").alias("day")
+    wait = left.groupBy("request_id").agg(F.max("left").alias("left")).join(requests.where("NOT hit").select("request_id", "t"), "request_id")
+    parts = [
+        requests.groupBy(day("t", DAY)).agg(F.count("*").alias("requests"), F.count_if("hit").alias("hits")),
+        tries.groupBy(day("t", DAY)).agg(F.count("*").alias("tries")),
+        left.groupBy(day("left", 24)).agg(F.count("*").alias("sent")),
+        wait.groupBy(day("t", DAY)).agg(F.round(F.expr(f"percentile(left - floor(t / {HOUR}), 0.75)"), 4).alias("p75_hours")),
+    ]
+    g = parts[0]
+    for x in parts[1:]:
+        g = g.join(x, "day", "full")  # a row a day
+    per = lambda c: F.round(F.coalesce(F.col(c), F.lit(0)) / batch / 86400, 8)
+    return g.select("day", F.round(F.col("hits") / F.col("requests"), 6).alias("hit_rate"), per("requests").alias("incoming"), per("tries").alias("post_cache"), per("sent").alias("to_model"), "p75_hours")
+
+
+def replayed_sql(trace: str, key: str) -> str:
+    """A twin without ticks: try k (from 0) of a rater leaves in hour floor((k + max of c * arrived - k up to it) / c)."""
+    per = lambda c: f"round(coalesce({c}, 0) / 12 / 86400, 8)"
+    return f"""WITH {chain_sql(trace, key, DAY)}, ff AS (SELECT r.*, row_number() OVER (PARTITION BY k, tt ORDER BY request_id) = 1 AND EXISTS (SELECT 1 FROM miss WHERE miss.k = r.k AND miss.a = r.tt) AS is_miss FROM r), mi AS (SELECT * FROM ff WHERE is_miss), {attempts_sql('mi', '(1.0 / 3)')},
+  c AS (SELECT greatest(1, CAST(round(3 * count(*) / 10000) AS BIGINT)) AS c FROM r), wt AS (SELECT i, coalesce(sum(least(30 * pow(2, i), 1800)) OVER (ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS w FROM (SELECT unnest(range(8)) AS i)),
+  ta AS (SELECT request_id, rater_id, t AS t0, t + CAST(w AS BIGINT) * {SECOND} AS t FROM oc JOIN wt ON wt.i < oc.attempts), tk AS (SELECT ta.*, t // {HOUR} AS arrived, row_number() OVER (PARTITION BY rater_id ORDER BY t, request_id) - 1 AS k FROM ta),
+  lv AS (SELECT tk.*, (k + max(c * arrived - k) OVER (PARTITION BY rater_id ORDER BY k)) // c AS lt FROM tk, c), pw AS (SELECT t0 // {DAY} AS day, lt - t0 // {HOUR} AS wait FROM (SELECT request_id, any_value(t0) AS t0, max(lt) AS lt FROM lv GROUP BY ALL)),
+  dy AS (SELECT day, hits / requests AS hr, requests, tries, sent, p75 FROM (SELECT t // {DAY} AS day, count(*) AS requests, count(*) FILTER (NOT is_miss) AS hits FROM ff GROUP BY ALL) FULL JOIN (SELECT t // {DAY} AS day, count(*) AS tries FROM ta GROUP BY ALL) USING (day) FULL JOIN (SELECT lt // 24 AS day, count(*) AS sent FROM lv GROUP BY ALL) USING (day) FULL JOIN (SELECT day, quantile_cont(wait, 0.75) AS p75 FROM pw GROUP BY ALL) USING (day)),
+  rp AS (SELECT day, round(hr, 6) AS hit_rate, {per('requests')} AS incoming, {per('tries')} AS post_cache, {per('sent')} AS to_model, round(p75, 4) AS p75_hours FROM dy)"""
+
+
+_RP = replayed_sql(E_SQL, "concat(rater_id, '/', result_key)")
+_PCTS = ", ".join(f"round(100 * {c} / max(incoming) OVER (), 4) AS {c}_pct" for c in ("incoming", "post_cache", "to_model"))
+
+
+@query("qps_replay", f"{_RP} SELECT *, {_PCTS} FROM rp")
+def qps_replay(spark, sf_dir):
+    """What qps_stages takes from constants, replayed."""
+    s = stages_replayed(classified(spark, sf_dir))
+    peak = F.max("incoming").over(Window.partitionBy())  # over a row a day
+    return s.select("*", *[F.round(100 * F.col(c) / peak, 4).alias(f"{c}_pct") for c in ("incoming", "post_cache", "to_model")])
+
+
+@query("hit_qps_latency_replay", f"{_RP} SELECT round(corr(hit_rate, post_cache), 5) AS hit_post_cache, round(corr(hit_rate, p75_hours), 5) AS hit_latency, round(corr(post_cache, p75_hours), 5) AS post_cache_latency, count(*) AS days FROM rp WHERE hit_rate IS NOT NULL")
+def hit_qps_latency_replay(spark, sf_dir):
+    r = lambda a, b: F.round(F.corr(a, b), 5)
+    return stages_replayed(classified(spark, sf_dir)).where("hit_rate IS NOT NULL").agg(r("hit_rate", "post_cache").alias("hit_post_cache"), r("hit_rate", "p75_hours").alias("hit_latency"), r("post_cache", "p75_hours").alias("post_cache_latency"), F.count("*").alias("days"))
+
+
+@query("wl_cold_day_replay", replayed_sql(E_SQL, f"concat(rater_id, '/', result_key, '/', t >= {_COLD * DAY})") + f" SELECT *, day = {_COLD} AS cold FROM rp")
+def wl_cold_day_replay(spark, sf_dir):
+    """The cold day through all stages: hit rate, rates and latency."""
+    e = events_trace(spark, sf_dir).withColumn("epoch", F.col("t") >= _COLD * DAY)
+    return stages_replayed(classify_trace(e, ["rater_id", "result_key", "epoch"], DAY)).withColumn("cold", F.col("day") == _COLD)
+
+
 @query("throughput", f"WITH e AS ({E_SQL}), {attempts_sql('e', '0.4')} SELECT rater_id, CAST(floor((t / 1e6 + waited_s + service_seconds) / 3600) AS BIGINT) AS hour, count(*) AS completed FROM oc WHERE status = 'COMPLETED' GROUP BY ALL")
 def throughput(spark, sf_dir):
     x = run_retries(events_trace(spark, sf_dir), F.lit(0.4)).where("status = 'COMPLETED'")

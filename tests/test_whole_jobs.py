@@ -90,3 +90,18 @@ def test_modes_account_for_a_rater_with_most_requests(spark, tmp_path):
         rows = QUERIES[name](spark, str(tmp_path)).collect()
         assert sum(r["arrived"] for r in rows if r["mode"] == "isolated") == 100_000
         assert all(r["arrived"] == r["succeeded"] + r["failed"] for r in rows)
+
+
+def test_stages_are_replayed_with_carry_over(spark):
+    """Forty misses in an hour and a quota of one: every try reaches the model, an hour each, and latency grows with the queue."""
+    from evalpipe.config import DAY
+    from evalpipe.operators.backoff import run_retries
+    from evalpipe.operators.telemetry import stages_replayed
+
+    x = spark.createDataFrame([(i, "r", 10 * DAY + i, i >= 40) for i in range(50)], "request_id long, rater_id string, t long, hit boolean")
+    tries = run_retries(x.where("NOT hit"), F.lit(1 / 3)).agg(F.sum("attempts")).first()[0]
+    rows = sorted(stages_replayed(x).collect(), key=lambda r: r["day"])
+    sent = [round(r["to_model"] * 12 * 86400) for r in rows]
+    assert sum(sent) == tries and sent[:-1] == [24] * (len(sent) - 1) and len(rows) == -(-tries // 24)
+    assert round(sum(r["post_cache"] for r in rows) * 12 * 86400) == tries != 60
+    assert rows[0]["hit_rate"] == 0.2 and rows[0]["p75_hours"] > 24
