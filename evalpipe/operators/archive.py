@@ -212,10 +212,19 @@ def write_archive(archive: DataFrame, table_name: str, buckets: int = 64) -> Non
     archive.write.mode("overwrite").partitionBy("model_id").bucketBy(buckets, "lookup_key").sortBy("lookup_key").saveAsTable(table_name)
 
 
+def pair_items(pages: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The pages with query_text: page p gets the item of rank p modulo the number of items, in order of id."""
+    b = benchmark.select("item_id", F.col("text").alias("query_text"))
+    n = b.count()
+    if not n:
+        return pages.withColumn("query_text", F.lit(None).cast("string"))
+    ids = b.select("item_id").orderBy("item_id").rdd.zipWithIndex().map(lambda x: (x[0][0], x[1])).toDF(f"item_id {b.schema['item_id'].dataType.simpleString()}, __rank long")
+    return pages.withColumn("__rank", F.pmod(F.col("page_id"), F.lit(n))).join(small(b.join(ids, "item_id").drop("item_id"), DEFAULT.broadcast_bytes, 2000), "__rank", "left").drop("__rank")
+
+
 def world_keys(spark, sf_dir) -> DataFrame:
-    p = table(spark, sf_dir, "pages", "page_id", "url", "html")
-    b = table(spark, sf_dir, "benchmark", "item_id", "text")
-    return p.join(F.broadcast(b.where("item_id < 40")), F.pmod(p["page_id"], F.lit(40)) == b["item_id"]).select("page_id", F.col("text").alias("query_text"), "url", F.sha2("html", 256).alias("html_digest"), F.regexp_extract("url", r"//([^/]+)", 1).alias("host"))
+    p = pair_items(table(spark, sf_dir, "pages", "page_id", "url", "html"), table(spark, sf_dir, "benchmark", "item_id", "text"))
+    return p.select("page_id", "query_text", "url", F.sha2("html", 256).alias("html_digest"), F.regexp_extract("url", r"//([^/]+)", 1).alias("host"))
 
 
 _WORLD_SQL = "w AS (SELECT page_id, b.text AS query_text, url, sha256(html) AS html_digest, regexp_extract(url, '//([^/]+)', 1) AS host FROM pages JOIN benchmark b ON page_id % 40 = b.item_id AND item_id < 40)"

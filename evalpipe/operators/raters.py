@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evalpipe.config import DAY, DEFAULT
-from evalpipe.operators.archive import chain_sql, classify_trace
+from evalpipe.operators.archive import chain_sql, classify_trace, pair_items
 from evalpipe.operators.backoff import apply_deadline, attempts_sql, run_retries
 from evalpipe.operators.queueing import make_batches
 from evalpipe.plans.registry import query
@@ -62,8 +62,7 @@ class NeedsMet(Rater):
         self.queries = queries
 
     def enrich(self, requests: DataFrame) -> DataFrame:
-        q = self.queries.select(F.col("item_id").alias("q"), F.col("text").alias("query_text"))
-        return requests.join(q, F.pmod(requests["page_id"], F.lit(40)) == F.col("q")).drop("q")
+        return pair_items(requests, self.queries)
 
     def prompt(self, requests: DataFrame) -> Column:
         return F.concat(F.lit("Does "), "url", F.lit(" answer "), "query_text", F.lit("?"))
@@ -95,7 +94,7 @@ _PROMPTED = "x AS (SELECT page_id, CASE WHEN page_id % 3 = 0 THEN 'needs_met' EL
 
 
 def _dispatched(spark, sf_dir) -> DataFrame:
-    q = table(spark, sf_dir, "benchmark", "item_id", "text").where("item_id < 40")
+    q = table(spark, sf_dir, "benchmark", "item_id", "text")
     return dispatch(_requests(spark, sf_dir), [PageQuality(), NeedsMet(q)])
 
 

@@ -105,13 +105,14 @@ put("op_join_anti", lambda t: t("customer", "c_custkey").join(t("orders").where(
 put("op_join_theta", lambda t: t("nation", "n_nationkey").join(F.broadcast(t("region", "r_regionkey")), F.col("n_nationkey") > F.col("r_regionkey") * 5).groupBy("r_regionkey").agg(n()), "SELECT r_regionkey, count(*) AS n FROM nation JOIN region ON n_nationkey > r_regionkey * 5 GROUP BY ALL")
 
 
-def _range(t):
+def _range(t, where="request_id % 50 = 0"):
     e = events_trace(t.spark, t.dir)
-    spans = e.where("request_id % 50 = 0").select(F.col("request_id").alias("span"), F.col("t").alias("a"), (F.col("t") + 2 * HOUR).alias("z"))
+    spans = e.where(where).select(F.col("request_id").alias("span"), F.col("t").alias("a"), (F.col("t") + 2 * HOUR).alias("z"))
     return range_join(e.select("request_id", "t"), spans, "t", "a", "z", HOUR).groupBy("span").agg(n())
 
 
 put("op_join_range", _range, f"WITH e AS ({E_SQL}) SELECT s.request_id AS span, count(*) AS n FROM e JOIN (SELECT request_id, t FROM e WHERE request_id % 50 = 0) s ON e.t >= s.t AND e.t < s.t + {2 * HOUR} GROUP BY ALL")
+put("op_join_range_all", lambda t: _range(t, "true"), f"WITH e AS ({E_SQL}) SELECT s.request_id AS span, count(*) AS n FROM e JOIN e s ON e.t >= s.t AND e.t < s.t + {2 * HOUR} GROUP BY ALL")
 
 
 def _asof(t):

@@ -105,3 +105,22 @@ def test_stages_are_replayed_with_carry_over(spark):
     assert sum(sent) == tries and sent[:-1] == [24] * (len(sent) - 1) and len(rows) == -(-tries // 24)
     assert round(sum(r["post_cache"] for r in rows) * 12 * 86400) == tries != 60
     assert rows[0]["hit_rate"] == 0.2 and rows[0]["p75_hours"] > 24
+
+
+def test_every_item_is_paired_whatever_its_id(spark):
+    from evalpipe.operators.archive import pair_items
+
+    pages = spark.range(10).withColumnRenamed("id", "page_id")
+    items = spark.createDataFrame([(i, f"t{i}") for i in (900, 3, 41)], "item_id long, text string")
+    got = [r["query_text"] for r in pair_items(pages, items).orderBy("page_id").collect()]
+    assert got == ["t3", "t41", "t900"] * 3 + ["t3"]
+    assert pair_items(pages, items.limit(0)).count() == 10
+
+
+def test_keys_and_prompts_use_the_whole_benchmark(spark, big):
+    texts = {r[0] for r in big.sql("SELECT text FROM benchmark").fetchall()}
+    assert QUERIES["fp_query"](spark, BIG).select("lookup_key").distinct().count() == len(texts)
+    p = QUERIES["prompt_build"](spark, BIG)
+    want = big.sql("SELECT page_id, 'Does ' || url || ' answer ' || text || '?' AS prompt FROM pages JOIN (SELECT text, row_number() OVER (ORDER BY item_id) - 1 AS r FROM benchmark) ON page_id % (SELECT count(*) FROM benchmark) = r WHERE page_id % 3 = 0").fetchall()
+    assert sorted(tuple(r) for r in p.where("rater_id = 'needs_met'").select("page_id", "prompt").collect()) == sorted(want)
+    assert p.count() == 2500
