@@ -24,7 +24,7 @@ from pyspark.sql import types as T
 from evalpipe.llm.frames import append, chunks, free_of, text_buffer
 from evalpipe.llm.sampling import bounded_sample
 
-WIDTH, STRIDE, BLOCK, FILTERS = 6, 2, 64, 16
+WIDTH, STRIDE, BLOCK, FILTERS = 6, 1, 64, 16
 SAMPLE_ROWS = 4000
 SAMPLE_BYTES = 20 << 20
 ACCEPT = 0.3
