@@ -77,6 +77,24 @@ def parse(expression: str) -> list[str] | None:
     return out + stack[::-1]
 
 
+def leading(text: str) -> tuple[str, list[str] | None]:
+    """The longest expression that a tag's line begins with, and its postfix; what follows it, a final full stop and comment
+    dashes are left out. The whole line and None if there is none or an operator or parenthesis in it stays open."""
+    operand, depth, at, whole = True, 0, 0, 0
+    while m := _TOKEN.match(text, at):
+        tok = m[1].lower()
+        if (tok == "(" or tok not in _RANK and tok != ")") != operand or tok == ")" and not depth:
+            break
+        depth += (tok == "(") - (tok == ")")
+        operand = tok == "(" or tok in _RANK
+        at = m.end()
+        if not operand and not depth:
+            whole = at
+    head = re.sub(r"[.-]*-{2,}$|\.+$", "", text[:whole]).strip()
+    rpn = parse(head) if whole == at else None
+    return (head, rpn) if rpn else (text.strip(), None)
+
+
 def identifiers(postfix: list[str]) -> list[str]:
     """Licences named, without exceptions, lower-cased; versions with .0 are shortened as in the base labels."""
     vals: list[list[str]] = []
@@ -133,8 +151,8 @@ def scan_text(text: str | None) -> dict:
     expressions = []
     if tag:
         for m in _TAG.finditer(text):
-            rpn = parse(m[1])
-            expressions.append(m[1].strip())
+            head, rpn = leading(m[1])
+            expressions.append(head)
             if rpn:
                 labels.update(identifiers(rpn))
                 doubt *= 1 - EVIDENCE["tag"]
@@ -145,6 +163,13 @@ def scan_text(text: str | None) -> dict:
     }
 
 
+def notices(text: str | None) -> set[str]:
+    """Labels of the notice phrases alone, without what tags name."""
+    words = (text or "").encode("utf-8", "surrogatepass").translate(TO_WORDS).split()
+    flat = f" {b' '.join(words).decode('utf-8', 'surrogatepass')} "
+    return {label for _, (kind, label, _) in automaton().iter(flat) if kind != "tag"}
+
+
 FIELDS = [
     T.StructField("n_words", T.LongType()), T.StructField("n_base", T.LongType()), T.StructField("first_word", T.LongType()), T.StructField("last_word", T.LongType()),
     T.StructField("base_labels", T.StringType()), T.StructField("labels", T.StringType()), T.StructField("license_tags", T.ArrayType(T.StringType())), T.StructField("score", T.DoubleType()),
@@ -167,5 +192,5 @@ def license_scan(docs: DataFrame, text: str = "text") -> DataFrame:
 
 def permitted_only(docs: DataFrame, permitted: set[str], text: str = "text") -> DataFrame:
     """Documents without labels outside the permitted ones; tag expressions are evaluated (a or b needs one of both)."""
-    ok = F.udf(lambda tags, labels: all(allowed(t, permitted) for t in tags or []) and all(x in permitted for x in (labels or "").split(",") if x), "boolean")
-    return license_scan(docs, text).where(ok("license_tags", "base_labels"))
+    ok = F.udf(lambda tags, x: all(allowed(t, permitted) for t in tags or []) and notices(x) <= permitted, "boolean")
+    return license_scan(docs, text).where(ok("license_tags", text))

@@ -141,3 +141,15 @@ def test_quality_filters_see_every_place():
     buf, off = np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])])
     got = m.scores(buf, off)
     assert np.allclose(got, 1 / (1 + np.exp(-4.0)))
+
+
+def test_tags_end_where_their_expression_does(spark):
+    from evalpipe.llm import licenses
+
+    of = lambda x: licenses.scan_text(f"SPDX-License-Identifier: {x}")
+    for x, want, labels in [("MIT -->", "MIT", "mit"), ("MIT. See LICENSE", "MIT", "mit"), ("(MIT OR GPL-2.0).", "(MIT OR GPL-2.0)", "gpl-2,mit"), ("MIT (see LICENSE", "MIT", "mit"), ("GPL-3.0-->", "GPL-3.0", "gpl-3"), ("MIT AND", "MIT AND", ""), ("MIT AND (GPL-2.0", "MIT AND (GPL-2.0", ""), ("", "", "")]:
+        got = of(x)
+        assert (got["license_tags"], got["labels"]) == ([want], labels)
+    rows = ["GNU General Public License", "Mozilla Public License", "SPDX-License-Identifier: MIT OR GPL-3.0", "GNU General Public License\nSPDX-License-Identifier: MIT OR GPL-3.0", "under the MIT license", "none"]
+    x = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in licenses.permitted_only(x, {"mit"}).collect()) == [2, 4, 5]
