@@ -24,7 +24,7 @@ def text_buffer(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         arr = arr.combine_chunks()
     if arr.null_count:
         arr = pc.fill_null(arr, "")
-    wide = pa.types.is_large_string(arr.type)
+    wide = pa.types.is_large_string(arr.type) or pa.types.is_large_binary(arr.type)
     n = len(arr)
     if n == 0:
         return np.zeros(0, np.uint8), np.zeros(1, np.int64)
@@ -57,6 +57,23 @@ def append(df: DataFrame, fields: list[T.StructField], fn: Callable[[Iterator[pa
     return df.mapInArrow(fn, T.StructType([*df.schema.fields, *fields]))
 
 
+#: A group with more than this part of all rows is joined by broadcast: there are at most so many.
+HOT_GROUPS = 10_000
+
+
+def with_groups(rows: DataFrame, groups: DataFrame, on: list[str], count: str, total: int) -> DataFrame:
+    """Left join of rows with a row a group, spread evenly however large a group is. Groups of more than a 10,000th of all
+    `total` rows, hence less than 10,000 of them, are broadcast; their rows then take a salt, so that the shuffle for all
+    others spreads them too. groups: on, count and further columns."""
+    vals = [c for c in groups.columns if c not in on]
+    big = F.col(count) * HOT_GROUPS > total
+    hot = groups.where(big).select(*on, *[F.col(c).alias(f"__hot_{c}") for c in vals])
+    salt = F.when(F.col(f"__hot_{count}").isNull(), F.lit(0).cast("long")).otherwise(F.monotonically_increasing_id() + 1)
+    x = rows.join(F.broadcast(hot), on, "left").withColumn("__salt", salt)
+    y = x.join(groups.where(~big).withColumn("__salt", F.lit(0).cast("long")), [*on, "__salt"], "left")
+    return y.select(*rows.columns, *[F.coalesce(f"__hot_{c}", c).alias(c) for c in vals])
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The shared folder of spark.checkpoint.dir; one of our own only where it is unset (tests)."""
     d = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")

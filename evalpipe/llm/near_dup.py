@@ -4,9 +4,9 @@ that follow from a similar set's answers.
 A document's set holds its distinct k-word shingles (A-Z lower-cased); with fewer words, the whole sequence. Documents
 link when the sets' Jaccard similarity reaches the threshold. Steps, all over whole tables:
 
-1. `profile`: one row a document (set size, 128-bit set identity, 512-bit parity sketch) and the shingles that a batch
-   holds twice or more, whose summed counts order shingles from rare to frequent. Any order gives right answers; the
-   counted one keeps frequent passages out of prefixes. Equal sets are one node from here on.
+1. `profile`: one row a document (set size, 128-bit digest of its words, 512-bit parity sketch) and the shingles that a
+   batch holds twice or more, whose summed counts order shingles from rare to frequent. Any order gives right answers; the
+   counted one keeps frequent passages out of prefixes. Documents with the same words are one node from here on.
 2. `postings`: each set's prefix in that order, (shingle, document, size, position); lists of one entry go.
 3. Lists are sorted by (size, position) and read in blocks. Pairs of blocks are skipped by their size and position
    bounds; inside, pairs pass the size, position and sketch bounds, all exact (the sketches' distance is at most the
@@ -17,10 +17,11 @@ link when the sets' Jaccard similarity reaches the threshold. Steps, all over wh
 4. Components of the verified links give each document its class.
 
 No cap is set on lists, partners or components, and a group of n near copies is connected by about n verified pairs.
-Shingles and sets are compared by 64-bit and 128-bit hashes.
+Hashes of shingles bring pairs together; a pair links by its texts' words (`overlaps`).
 
-Cases: null, empty and wordless texts have size 0 and link with nothing; a row with a null id has no component; rows
-that repeat an id share its component; an empty table gives an empty result.
+Cases: null, empty and wordless texts have size 0, link with nothing and are their own component; a row with a null id has
+no component and links nothing; rows that repeat an id share its component, which then joins what any of them links with;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,8 +35,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evalpipe.llm.components import components
-from evalpipe.llm.frames import Scratch, chunks, text_buffer
-from evalpipe.llm.words import SPACE_SEP, hashes, mix, spans, whole, windows
+from evalpipe.llm.frames import CHUNK_BYTES, Scratch, chunks, text_buffer, with_groups
+from evalpipe.llm.words import LOWER, SPACE_SEP, TO_LOWER, hashes, name, spans, whole, window_codes, windows, word_codes
 
 WORDS, PERCENT = 5, 80
 SKETCH_WORDS = 8  # of 64 bits
@@ -44,20 +45,51 @@ BLOCK = 512
 _U = np.uint64
 
 
-def shingle_sets(arr: pa.Array, k: int = WORDS) -> Iterator[np.ndarray]:
-    """The sorted distinct shingle hashes of each text."""
+def shingle_sets(arr: pa.Array, k: int = WORDS) -> Iterator[tuple[np.ndarray, tuple[int, int]]]:
+    """The sorted distinct shingle hashes of each text, and the digest of its words."""
     buf, off = text_buffer(arr)
     for lo, hi in chunks(off):
         part = buf[off[lo] : off[hi]]
         s, e, first = spans(part, off[lo : hi + 1] - off[lo], SPACE_SEP)
         h = hashes(part, s, e, True)
-        w = windows(h, k)
+        w, data = windows(h, k), part.tobytes().translate(TO_LOWER)
         for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True):
+            me = name(data[s[a] : e[b - 1]].split()) if b > a else (0, 0)
             if b - a >= k:
                 x = np.sort(w[a : b - k + 1])
-                yield x[np.concatenate([[True], x[1:] != x[:-1]])]
+                yield x[np.concatenate([[True], x[1:] != x[:-1]])], me
             else:
-                yield np.array([whole(h[a:b])], _U) if b > a else np.zeros(0, _U)
+                yield np.array([whole(h[a:b])], _U) if b > a else np.zeros(0, _U), me
+
+
+def overlaps(left: pa.Array, right: pa.Array, k: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes of intersection and union of the sets of each pair of texts, by their words."""
+    sides = [text_buffer(left), text_buffer(right)]
+    inter, union = np.zeros(len(left), np.int64), np.zeros(len(left), np.int64)
+    for lo, hi in chunks(sides[0][1] + sides[1][1], 2 * CHUNK_BYTES):
+        parts = [buf[off[lo] : off[hi]] for buf, off in sides]
+        ends = [off[lo + 1 : hi + 1] - off[lo] for _, off in sides]
+        buf, m = LOWER[np.concatenate(parts)], hi - lo
+        s, e, first = spans(buf, np.concatenate([[0], ends[0], ends[1] + len(parts[0])]), SPACE_SEP)
+        codes = word_codes(buf, s, e, hashes(buf, s, e, False))
+        n = np.diff(first)
+        many = np.maximum(n - k + 1, 0)
+        doc = np.repeat(np.arange(2 * m), many)
+        at = first[doc] + np.arange(len(doc)) - (np.cumsum(many) - many)[doc]
+        w, pair, side = window_codes(codes, at, k), doc % m, doc // m
+        o = np.lexsort((side, w, pair))
+        w, pair, side = w[o], pair[o], side[o]
+        both = (w[1:] == w[:-1]) & (pair[1:] == pair[:-1])
+        new = np.ones(len(w), bool)
+        new[1:] = ~both | (side[1:] != side[:-1])
+        i = np.bincount(pair[1:][both & (side[1:] != side[:-1])], minlength=m)
+        u = np.bincount(pair[new], minlength=m) - i
+        short = (n > 0) & (n < k)  # the whole sequence is the only shingle
+        for p in np.flatnonzero(short[:m] | short[m:]).tolist():
+            same = n[p] == n[m + p] and np.array_equal(codes[first[p] : first[p + 1]], codes[first[m + p] : first[m + p + 1]])
+            i[p], u[p] = int(same), u[p] + int(short[p]) + int(short[m + p]) - int(same)
+        inter[lo:hi], union[lo:hi] = i, u
+    return inter, union
 
 
 def prefix_size(n: int, percent: int = PERCENT) -> int:
@@ -75,12 +107,6 @@ def sketch(x: np.ndarray) -> bytes:
     return np.packbits(bits.astype(np.uint8)).tobytes()
 
 
-def _identity(x: np.ndarray) -> tuple[int, int]:
-    if not len(x):
-        return 0, 0
-    return tuple(int(v) for v in np.array([mix(x + _U(0x51)).sum(dtype=_U), mix(x ^ _U(0xA5A5A5A55A5A5A5A)).sum(dtype=_U)], _U).view(np.int64))
-
-
 _PROFILE = "kind int, doc_id long, n long, set_a long, set_b long, sketch binary"
 
 
@@ -91,8 +117,8 @@ def profile(docs: DataFrame, k: int = WORDS) -> DataFrame:
         for b in batches:
             ids = b.column(0).to_pylist()
             rows, pending, held = [], [], 0
-            for i, x in zip(ids, shingle_sets(b.column(1), k), strict=True):
-                rows.append((0, i, len(x), *_identity(x), sketch(x) if len(x) else None))
+            for i, (x, me) in zip(ids, shingle_sets(b.column(1), k), strict=True):
+                rows.append((0, i, len(x), *me, sketch(x) if len(x) else None))
                 pending.append(x)
                 held += len(x)
                 if held >= 1 << 20 or len(rows) == len(ids):
@@ -146,8 +172,8 @@ def postings(docs: DataFrame, order: Broadcast, k: int = WORDS, percent: int = P
             seen: set[tuple] = set()
             out: list[tuple] = []
             held = 0
-            for i, x in zip(b.column(0).to_pylist(), shingle_sets(b.column(1), k), strict=True):
-                if i is None or not len(x) or (me := _identity(x)) in seen:
+            for i, (x, me) in zip(b.column(0).to_pylist(), shingle_sets(b.column(1), k), strict=True):
+                if i is None or not len(x) or me in seen:
                     continue
                 seen.add(me)
                 p = prefix_size(len(x), percent)
@@ -349,13 +375,7 @@ def verify(pairs: DataFrame, texts: DataFrame, k: int = WORDS, percent: int = PE
         for big in batches:
             for lo in range(0, big.num_rows, 512):
                 b = big.slice(lo, 512)
-                inter, union = [], []
-                for x, y in zip(shingle_sets(b.column(2), k), shingle_sets(b.column(3), k), strict=True):
-                    both = np.sort(np.concatenate([x, y]))
-                    i = int((both[1:] == both[:-1]).sum())
-                    inter.append(i)
-                    union.append(len(both) - i)
-                i, u = np.array(inter, np.int64), np.array(union, np.int64)
+                i, u = overlaps(b.column(2), b.column(3), k)
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(i), pa.array(u)], ["a", "b", "overlap", "joined"]).filter(pa.array(100 * i >= percent * u))
 
     return full.mapInArrow(scan, "a long, b long, overlap long, joined long")
@@ -364,14 +384,39 @@ def verify(pairs: DataFrame, texts: DataFrame, k: int = WORDS, percent: int = PE
 def classes(docs: DataFrame, scratch: Scratch, k: int = WORDS, percent: int = PERCENT, key: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (smallest id reachable by links)."""
     docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    spark = docs.sparkSession
     prof = scratch.keep(profile(docs, k), "profile")
+    me = F.struct("set_a", "set_b")
+    if prof.where("kind = 0 AND n > 0 AND doc_id IS NOT NULL").groupBy("doc_id").agg((F.min(me) != F.max(me)).alias("x")).where("x").limit(1).count():
+        return _by_row(docs, scratch, k, percent)
+    return _classes(docs, prof, scratch, k, percent)
+
+
+def _by_row(docs: DataFrame, scratch: Scratch, k: int, percent: int) -> DataFrame:
+    """classes where an id has several texts: rows are joined under numbers of their own, then rows of an id are brought together."""
+    rows = scratch.keep(docs.withColumn("row", F.when(F.col("doc_id").isNotNull(), F.monotonically_increasing_id())), "rows")
+    named = rows.select(F.col("row").alias("doc_id"), "text")
+    got = _classes(named, scratch.keep(profile(named, k), "profile"), scratch, k, percent)
+    mine = scratch.keep(got.where("doc_id IS NOT NULL").join(rows.select("row", F.col("doc_id").alias("id")), F.col("doc_id") == F.col("row")).select("id", "n_shingles", "component_id"), "row-classes")
+    worded = mine.where("n_shingles > 0")
+    one = worded.groupBy(F.col("id").alias("of")).agg(F.min("component_id").alias("b"))
+    joined = components(worded.join(one, worded["id"] == one["of"]).select(F.col("component_id").alias("a"), "b").distinct(), scratch)
+    x = worded.join(joined, worded["component_id"] == joined["node"], "left").withColumn("c", F.coalesce("label", "component_id"))
+    least = x.groupBy(F.col("c").alias("g")).agg(F.min("id").alias("least"))
+    out = x.join(least, x["c"] == least["g"]).select(F.col("id").alias("doc_id"), "n_shingles", F.col("least").alias("component_id"))
+    blank = mine.where("n_shingles = 0").select(F.col("id").alias("doc_id"), "n_shingles", F.col("id").alias("component_id"))
+    return scratch.keep(out.union(blank).union(got.where("doc_id IS NULL")), "classes")
+
+
+def _classes(docs: DataFrame, prof: DataFrame, scratch: Scratch, k: int, percent: int) -> DataFrame:
+    """classes of documents whose ids have one text each. prof: their kept profile."""
+    spark = docs.sparkSession
     own = prof.where("kind = 0")
     order = spark.sparkContext.broadcast(hot_order(prof))
-    same = own.where("n > 0 AND doc_id IS NOT NULL").groupBy("set_a", "set_b", "n").agg(F.min("doc_id").alias("rep"))
-    node = scratch.keep(own.join(same, ["set_a", "set_b", "n"], "left").select("doc_id", "n", "rep", "sketch"), "nodes")
+    named = own.where("n > 0 AND doc_id IS NOT NULL").select("doc_id", "n", "set_a", "set_b", "sketch")
+    same = named.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
+    node = scratch.keep(with_groups(named, same, ["set_a", "set_b"], "copies", own.count()).select("doc_id", "n", "rep", "sketch"), "nodes")
     posts = scratch.keep(lists_of_many(postings(docs, order, k, percent)), "lists")
-    by_id = node.where("rep IS NOT NULL").select("doc_id", "rep", "sketch").dropDuplicates(["doc_id", "rep"])
+    by_id = node.select("doc_id", "rep", "sketch").dropDuplicates(["doc_id", "rep"])
     lists = posts.join(by_id, "doc_id").select("token", F.col("rep").alias("doc_id"), "n", "pos", "sketch")
     found = scratch.keep(candidate_pairs(lists.withColumn("comp", F.col("doc_id")), percent, every=False), "pairs")
     wanted = found.select(F.col("a").alias("rep")).union(found.select("b")).distinct()
@@ -390,7 +435,8 @@ def classes(docs: DataFrame, scratch: Scratch, k: int = WORDS, percent: int = PE
     all_links = links.union(verify(more, texts, k, percent).select("a", "b"))
     final = components(all_links, scratch)
     out = node.join(final, node["rep"] == final["node"], "left")
-    done = scratch.keep(out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "rep", "doc_id").alias("component_id")), "classes")
+    blank = own.where("n = 0 OR doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    done = scratch.keep(out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "rep").alias("component_id")).union(blank), "classes")
     scratch.drop(prof, node, texts, links, more)
     return done
 

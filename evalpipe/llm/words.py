@@ -1,12 +1,15 @@
-"""Vectorised word spans and 64-bit word and word-window hashes over UTF-8 buffers.
+"""Vectorised word spans, 64-bit word and word-window hashes over UTF-8 buffers, and codes that are as exact as the words.
 
-A word's hash is a polynomial over a fixed random table of bytes, taken from prefix sums, so that a buffer costs a few
-passes however many words it has. Windows combine the words' hashes linearly and mix. Hashes choose candidates;
-callers that need exact answers compare the words themselves.
+A word is hashed in blocks of eight bytes, each mixed in before the next, so words of up to eight bytes of one length never
+collide and longer ones have no algebra to collide by; what is left of a word beyond `LONG` bytes goes through BLAKE2. Windows
+combine the words' hashes linearly and mix. Hashes choose candidates; where an answer hangs on equality, `word_codes` and
+`window_codes` compare the words themselves, and `name` is a 128-bit BLAKE2 digest of a whole word sequence.
 """
 
 from __future__ import annotations
 
+from hashlib import blake2b
+
 import numpy as np
 
 U = np.uint64
@@ -25,37 +28,27 @@ def _stream(seed: int, n: int) -> np.ndarray:
     return mix((np.arange(1, n + 1, dtype=U) + U(seed)) * U(0x9E3779B97F4A7C15))
 
 
-_BYTES = _stream(11, 256)
-_P = int(_stream(12, 1)[0]) | 1
-_PINV = pow(_P, -1, 1 << 64)
 _STEPS = _stream(13, 4096) | U(1)
+_MASK = np.array([0, *((1 << (8 * i)) - 1 for i in range(1, 9))], U)
+_LEN, _ODD = U(0xD6E8FEB86659FD93), U(0xC2B2AE3D27D4EB4F)
+#: Bytes of a word that are worked in blocks.
+LONG = 128
 
 #: Separators of the two word definitions, and the byte map that lower-cases A-Z.
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 ASCII_SEP = np.array([b <= 0x2F or 0x3A <= b <= 0x60 or 0x7B <= b <= 0x7F for b in LOWER.tolist()])
 SPACE_SEP = np.array([b == 0x20 or 0x09 <= b <= 0x0D for b in range(256)])
-#: bytes.translate tables: lower A-Z, then separators become one space each.
-
+#: bytes.translate tables: lower-cased A-Z alone, and with a space for each separator.
+TO_LOWER = LOWER.tobytes()
 TO_WORDS = bytes(32 if ASCII_SEP[b] else int(LOWER[b]) for b in range(256))
 
-_pow = _ipow = np.ones(1, U)
-
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    global _pow, _ipow
-    if len(_pow) < n:
-        if n > 1 << 22:  # a very long text: not kept
-            return _geometric(_P, n), _geometric(_PINV, n)
-        m = 1 << max(16, int(n - 1).bit_length())
-        _pow, _ipow = _geometric(_P, m), _geometric(_PINV, m)
-    return _pow, _ipow
-
-
-def _geometric(base: int, n: int) -> np.ndarray:
-    out = np.full(n, base, U)
-    out[0] = 1
-    return np.cumprod(out, dtype=U)
+def _eights(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number; beyond the end they are 0."""
+    pad = np.zeros(len(buf) + 8, np.uint8)
+    pad[: len(buf)] = buf
+    return np.ndarray(len(buf) + 1, "<u8", pad.data, strides=(1,))
 
 
 def spans(buf: np.ndarray, off: np.ndarray, sep: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -77,12 +70,59 @@ def spans(buf: np.ndarray, off: np.ndarray, sep: np.ndarray) -> tuple[np.ndarray
 def hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool) -> np.ndarray:
     if not len(starts):
         return np.zeros(0, U)
-    table = _BYTES[LOWER] if lower else _BYTES
-    p, ip = _powers(len(buf) + 1)
-    c = np.empty(len(buf) + 1, U)
-    c[0] = 0
-    np.cumsum(table[buf] * p[: len(buf)], dtype=U, out=c[1:])
-    return mix((c[ends] - c[starts]) * ip[starts] + (ends - starts).astype(U) * U(0xD6E8FEB86659FD93))
+    if lower:
+        buf = LOWER[buf]
+    eights, n = _eights(buf), ends - starts
+    h = mix((eights[starts] & _MASK[np.minimum(n, 8)]) + n.astype(U) * _LEN)
+    at, j = np.flatnonzero(n > 8), 8
+    while len(at) and j < LONG:
+        h[at] = mix(h[at] * _ODD + (eights[starts[at] + j] & _MASK[np.minimum(n[at] - j, 8)]))
+        j += 8
+        at = at[n[at] > j]
+    for i in at.tolist():
+        rest = int.from_bytes(blake2b(buf[starts[i] + LONG : ends[i]], digest_size=8).digest(), "little")
+        h[i] = mix(h[i : i + 1] * _ODD + U(rest))[0]
+    return h
+
+
+def word_codes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """Codes of which two are equal exactly if the words are: the hashes, unless different words of the buffer share one."""
+    o = np.argsort(h)
+    a, n = o[:-1][h[o[1:]] == h[o[:-1]]], ends - starts
+    b = o[1:][h[o[1:]] == h[o[:-1]]]
+    clash = bool((n[a] != n[b]).any())
+    eights, j = _eights(buf), 0
+    while len(a) and not clash and j < LONG:
+        clash = bool((((eights[starts[a] + j] ^ eights[starts[b] + j]) & _MASK[np.minimum(n[a] - j, 8)]) != 0).any())
+        j += 8
+        long = n[a] > j
+        a, b = a[long], b[long]
+    clash = clash or any(not np.array_equal(buf[starts[x] : ends[x]], buf[starts[y] : ends[y]]) for x, y in zip(a.tolist(), b.tolist(), strict=True))
+    if not clash:
+        return h
+    known: dict[bytes, int] = {}
+    return np.array([known.setdefault(buf[x:y].tobytes(), len(known)) for x, y in zip(starts.tolist(), ends.tolist(), strict=True)], U)
+
+
+def window_codes(codes: np.ndarray, at: np.ndarray, k: int) -> np.ndarray:
+    """Codes of the k-word windows from `at` on, of which two are equal exactly if the windows' words are."""
+    if not len(at):
+        return np.zeros(0, U)
+    w = windows(codes, k)[at]
+    o = np.argsort(w)
+    same = w[o[1:]] == w[o[:-1]]
+    a, b = at[o[:-1][same]], at[o[1:][same]]
+    if all(np.array_equal(codes[a + j], codes[b + j]) for j in range(k)):
+        return w
+    return np.unique(codes[at[:, None] + np.arange(k)], axis=0, return_inverse=True)[1].reshape(-1).astype(U)
+
+
+def name(words: list[bytes]) -> tuple[int, int]:
+    """A 128-bit digest of a word sequence, as two signed numbers; no words: zeros."""
+    if not words:
+        return 0, 0
+    d = blake2b(b" ".join(words), digest_size=16).digest()
+    return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
 
 
 def windows(h: np.ndarray, k: int) -> np.ndarray:

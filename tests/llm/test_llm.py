@@ -226,6 +226,35 @@ def test_classes_against_brute_force(spark, seed):
     assert got == brute_classes(rows)
 
 
+def linked(spark, rows):
+    x = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    return sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in near_dup.classes(x, Scratch(spark)).collect())
+
+
+def test_classes_of_words_that_fooled_a_polynomial(spark):
+    a, b = thue_morse()
+    rows = [(1, " ".join(f"{a}{i}" for i in range(9))), (2, " ".join(f"{b}{i}" for i in range(9))), (3, a), (4, b), (5, a)]
+    assert linked(spark, rows) == [(1, 5, 1), (2, 5, 2), (3, 1, 3), (4, 1, 4), (5, 1, 3)]
+
+
+def test_classes_with_repeated_ids(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    rows = [(9, a), (5, f"{a} z"), (5, b), (5, None), (7, f"{b} y"), (7, f"{b} y"), (8, c), (None, c), (3, "")]
+    assert linked(spark, [r for r in rows if r[0]]) == [(3, 0, 3), (5, 0, 5), (5, 36, 5), (5, 37, 5), (7, 37, 5), (7, 37, 5), (8, 36, 8), (9, 36, 5)]
+    assert (None, 36, None) in [(r["doc_id"], r["n_shingles"], r["component_id"]) for r in near_dup.classes(spark.createDataFrame(rows, "doc_id long, text string"), Scratch(spark)).collect()]
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.tuples(st.lists(st.sampled_from("aAbc"), max_size=12), st.lists(st.sampled_from("aAbc"), max_size=12)), min_size=1, max_size=8))
+def test_overlaps_against_brute_force(pairs):
+    def shingles(w):
+        w = [x.lower() for x in w]
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} - {()}
+
+    got = near_dup.overlaps(pa.array([" ".join(a) for a, _ in pairs]), pa.array([" ".join(b) for _, b in pairs]))
+    assert [tuple(x) for x in zip(*(g.tolist() for g in got), strict=True)] == [(len(shingles(a) & shingles(b)), len(shingles(a) | shingles(b))) for a, b in pairs]
+
+
 def test_classes_odd(spark, odd, none):
     got = [(r["doc_id"], r["n_shingles"], r["component_id"]) for r in near_dup.classes(odd, Scratch(spark)).collect()]
     assert len(got) == len(ODD) and (None, 17, None) not in [x for x in got if x[0] is not None]
@@ -385,6 +414,75 @@ def test_removal_against_brute_force(spark, seed):
     assert got == brute_removal(rows)
 
 
+def brute_rows(rows, span=13):
+    """Rows, ids may repeat: each loses what also starts in a row with a smaller id."""
+    split = [(i, (t or "").encode().split()) for i, t in rows]
+    first = {}
+    for i, w in split:
+        for j in range(len(w) - span + 1):
+            g = tuple(w[j : j + span])
+            first[g] = min(first.get(g, i), i)
+    out = []
+    for i, w in split:
+        gone = {j + d for j in range(len(w) - span + 1) if first[tuple(w[j : j + span])] < i for d in range(span)}
+        out.append((i, len(w), len(gone), hashlib.sha256(b" ".join(x for j, x in enumerate(w) if j not in gone)).hexdigest()))
+    return sorted(out)
+
+
+def thue_morse(n=10):
+    a = "a"
+    for _ in range(n):
+        a += a.translate(str.maketrans("ab", "ba"))
+    return a, a.translate(str.maketrans("ab", "ba"))
+
+
+def removed(spark, rows):
+    x = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    return sorted((r["doc_id"], r["n_words"], r["n_removed"], r["kept_sha256"]) for r in substring_dedup.remove_repeats(x, Scratch(spark)).collect())
+
+
+def test_removal_of_words_that_fooled_a_polynomial(spark):
+    a, b = thue_morse()
+    rows = [(1, " ".join([a] * 13)), (2, " ".join([b] * 13)), (3, " ".join([a] * 13))]
+    assert removed(spark, rows) == brute_rows(rows) and [r[2] for r in removed(spark, rows)] == [0, 0, 13]
+
+
+def test_removal_with_repeated_ids(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(20)) for x in "abc")
+    rows = [(1, a), (5, a), (5, b), (5, b), (5, f"{b} {c}"), (7, f"{c} {b} x"), (9, f"y {b}")]
+    assert removed(spark, rows) == brute_rows(rows)
+
+
+def test_removal_survives_colliding_symbols(spark, monkeypatch):
+    """With all word hashes equal every window stands under one symbol: the words alone decide."""
+    rng = random.Random(9)
+    docs = [[f"w{rng.randrange(60)}" for _ in range(40)] for _ in range(6)]
+    rows = [(i, " ".join(docs[rng.randrange(6)][rng.randrange(8) : rng.randrange(25, 40)] + [f"u{i}"])) for i in range(30)]
+    part = pa.table({"symbol": [7] * 30, "doc_id": [r[0] for r in rows], "name": [0] * 30, "starts": [[0]] * 30, "size": [len(r[1].split()) - 12 for r in rows], "context": [r[1].encode() for r in rows]})
+    part = part.cast(pa.schema([("symbol", pa.int64()), ("doc_id", pa.int64()), ("name", pa.int64()), ("starts", pa.list_(pa.int32())), ("size", pa.int32()), ("context", pa.binary())]))
+    cover = lambda bs: {(d, x) for b in bs for d, lo, hi in zip(b["doc_id"].to_pylist(), b["lo"].to_pylist(), b["hi"].to_pylist(), strict=True) for x in range(lo, hi)}
+    first, want = {}, set()
+    for i, t in rows:
+        w = t.split()
+        for j in range(len(w) - 12):
+            if first.setdefault(tuple(w[j : j + 13]), i) < i:
+                want.add((i, j))
+    monkeypatch.setattr(substring_dedup, "hashes", lambda buf, s, e, low: np.zeros(len(s), np.uint64))
+    assert want and cover([substring_dedup._compare(part, 13)]) == want
+    assert cover(substring_dedup._stream_group(iter(part.to_batches()), 13, 5)) == want
+
+
+def test_large_groups_are_streamed(spark):
+    rng = random.Random(11)
+    hot = [f"h{i}" for i in range(30)]
+    rows = [(i, " ".join([f"p{rng.randrange(9)}" for _ in range(rng.randrange(3, 14))] + hot + [f"q{rng.randrange(9)}" for _ in range(rng.randrange(3, 14))])) for i in range(120)]
+    x = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
+    shared = substring_dedup._settle(substring_dedup.signatures(x)).groupBy("doc_id").agg(F.collect_set("name").alias("symbols"))
+    told = Scratch(spark).keep(substring_dedup.contexts(x, shared), "told")
+    cover = lambda d: {(r["doc_id"], i) for r in d.collect() for i in range(r["lo"], r["hi"])}
+    assert cover(substring_dedup.repeated(told)) == cover(substring_dedup.repeated(told, group_bytes=300, room=4)) != set()
+
+
 def test_removal_odd(spark, odd, none):
     got = substring_dedup.remove_repeats(odd, Scratch(spark)).collect()
     assert len(got) == len(ODD) and all(r["n_removed"] == 0 for r in got)
