@@ -31,6 +31,7 @@ from __future__ import annotations
 import hashlib
 import pickle
 import tempfile
+import zlib
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -220,19 +221,29 @@ def signatures(docs: DataFrame, span: int = SPAN) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(scan, _TOLD)
 
 
-def _with_id(docs: DataFrame) -> DataFrame:
-    """Both joins of texts read this one plan, so that texts are shuffled once and the exchange is reused."""
-    return docs.select("doc_id", "text").where("doc_id IS NOT NULL")
+def _packed(docs: DataFrame) -> DataFrame:
+    """(doc_id, packed) of the documents with ids: the texts as both joins shuffle them, compressed one by one."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            texts = [None if t is None else zlib.compress(t.encode(), 1) for t in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.binary())], ["doc_id", "packed"])
+
+    return docs.select("doc_id", "text").where("doc_id IS NOT NULL").mapInArrow(pack, "doc_id long, packed binary")
+
+
+def _unpacked(arr: pa.Array) -> pa.Array:
+    return pa.array([None if t is None else zlib.decompress(t) for t in arr.to_pylist()], pa.binary())
 
 
 _CONTEXT = "symbol long, doc_id long, name long, starts array<int>, size int, context binary"
 
 
-def contexts(docs: DataFrame, shared: DataFrame, span: int = SPAN) -> DataFrame:
+def contexts(packed: DataFrame, shared: DataFrame, span: int = SPAN) -> DataFrame:
     """Runs of `size` windows under one shared symbol, with their words, by the content (doc_id, name) that starts them at
     `starts`. Of equal runs of a batch the smallest document's are listed; the others, known to repeat, have no symbol and
     no words. shared: doc_id, symbols."""
-    rows = _with_id(docs).join(shared, "doc_id").select("doc_id", "text", "symbols")
+    rows = packed.join(shared, "doc_id").select("doc_id", "packed", "symbols")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -240,7 +251,7 @@ def contexts(docs: DataFrame, shared: DataFrame, span: int = SPAN) -> DataFrame:
             held: dict[tuple[int, bytes], list] = {}
             more: list[tuple] = []
             size = 0
-            for lo, _, h, first, (buf, s, e) in _words(b.column(1)):
+            for lo, _, h, first, (buf, s, e) in _words(_unpacked(b.column(1))):
                 at, under = cores(h, first, span)
                 cut, data = np.searchsorted(at, first), buf.tobytes()
                 for d in range(len(first) - 1):
@@ -445,21 +456,23 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, span: int = SPAN, key: str
     docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
     own = scratch.keep(names(docs).where((F.col("n_words") >= span) & F.col("doc_id").isNotNull()), "names")
     total = own.count()
+    packed = _packed(docs)  # both joins read this one plan, so that texts are shuffled once and the exchange is reused
     first = own.groupBy("name_a", "name_b", "n_words").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     classed = with_groups(own, first, ["name_a", "name_b", "n_words"], "copies", total)
     rep_of = classed.select("doc_id", "rep").distinct()  # a batch lists its first document of equal ones, the smallest stands for all
     shared = _settle(signatures(docs, span)).join(rep_of, "doc_id").groupBy(F.col("rep").alias("doc_id")).agg(F.collect_set("name").alias("symbols"))
     copies = classed.where("rep < doc_id").select("doc_id", F.col("name_a").alias("name"), F.lit(0).alias("lo"), (F.col("n_words") - span + 1).cast("int").alias("hi")).distinct()
-    marks = repeated(contexts(docs, shared, span), span).union(copies).groupBy("doc_id").agg(F.collect_list(F.struct("name", "lo", "hi")).alias("marks"))
-    rows = _with_id(docs).join(marks, "doc_id", "left").select("doc_id", "text", "marks")
-    unnamed = docs.where("doc_id IS NULL").select("doc_id", "text", F.lit(None).cast(marks.schema["marks"].dataType).alias("marks"))
+    marks = repeated(contexts(packed, shared, span), span).union(copies).groupBy("doc_id").agg(F.collect_list(F.struct("name", "lo", "hi")).alias("marks"))
+    rows = packed.join(marks, "doc_id", "left").select("doc_id", "packed", "marks")
+    unnamed = docs.where("doc_id IS NULL").select("doc_id", F.col("text").cast("binary").alias("packed"), F.lit(None).cast(marks.schema["marks"].dataType).alias("marks"))
     schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_words", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.StringType())])
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lists = b.column(2)
             out: list[tuple] = []
-            for lo, _, _, bounds, (buf, s, e) in _words(b.column(1), False):
+            plain = b.column(0).null_count  # rows without an id come unpacked
+            for lo, _, _, bounds, (buf, s, e) in _words(b.column(1) if plain else _unpacked(b.column(1)), False):
                 data = buf.tobytes()
                 for d in range(len(bounds) - 1):
                     a, z = int(bounds[d]), int(bounds[d + 1])

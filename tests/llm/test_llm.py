@@ -478,7 +478,7 @@ def test_large_groups_are_streamed(spark):
     rows = [(i, " ".join([f"p{rng.randrange(9)}" for _ in range(rng.randrange(3, 14))] + hot + [f"q{rng.randrange(9)}" for _ in range(rng.randrange(3, 14))])) for i in range(120)]
     x = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
     shared = substring_dedup._settle(substring_dedup.signatures(x)).groupBy("doc_id").agg(F.collect_set("name").alias("symbols"))
-    told = Scratch(spark).keep(substring_dedup.contexts(x, shared), "told")
+    told = Scratch(spark).keep(substring_dedup.contexts(substring_dedup._packed(x), shared), "told")
     cover = lambda d: {(r["doc_id"], i) for r in d.collect() for i in range(r["lo"], r["hi"])}
     assert cover(substring_dedup.repeated(told)) == cover(substring_dedup.repeated(told, group_bytes=300, room=4)) != set()
 
