@@ -6,8 +6,12 @@ each partition is worked off by `grace_fold`: an open-addressing table that comp
 to a byte budget; later records that find their content in it are folded in place, all others go to spill files by the
 next bits of their digest, and each file is folded in the same way. Spill files are private to the task and go with it.
 
+Ids find their group by the content's SHA-256; that no two contents share one is checked where contents are compared, and
+an error if it ever fails. Groups of any size are joined evenly.
+
 Cases: null text counts as empty; rows with a null doc_id join their group, and stay only if all its ids are null;
-repeated rows (same id and text) are one document; an empty table gives an empty result.
+repeated rows (same id and text) are one document, of which the row whose other columns hash lowest stays; an empty table
+gives an empty result; no column of the input is lost, whatever its name.
 """
 
 from __future__ import annotations
@@ -20,6 +24,9 @@ from collections.abc import Iterable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from evalpipe.llm.frames import with_groups
 
 BUDGET_BYTES = 64 << 20
 FANOUT = 16
@@ -34,7 +41,9 @@ class OpenTable:
     def _slot(self, digest: bytes, text: str) -> int:
         i = int.from_bytes(digest[:8], "little") & self.mask
         while (k := self.slots[i]) >= 0:
-            if self.rows[k][0] == digest and self.rows[k][1] == text:
+            if self.rows[k][0] == digest:
+                if self.rows[k][1] != text:
+                    raise ValueError("two contents share a SHA-256")
                 return i
             i = (i + 1) & self.mask
         return i
@@ -141,16 +150,24 @@ def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int
     return shipped.repartition("digest").mapInArrow(fold, f"text_sha256 string, keep_id {kind.simpleString()}, group_size long")
 
 
+def _told(docs: DataFrame, rows: DataFrame, key: str, text: str, budget: int) -> DataFrame:
+    """rows, which have text_sha256, with keep_id and group_size."""
+    return with_groups(rows, groups(docs, key, text, budget), ["text_sha256"], "group_size", docs.count())
+
+
 def exact_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int = BUDGET_BYTES) -> DataFrame:
     """One row per document: its id, keep_id, group_size, kept, text_sha256. The join carries no texts."""
     mine = docs.select(F.col(key), F.sha2(F.coalesce(F.col(text), F.lit("")), 256).alias("text_sha256"))
-    out = mine.join(groups(docs, key, text, budget), "text_sha256")
+    out = _told(docs, mine, key, text, budget)
     return out.select(key, "keep_id", "group_size", F.col(key).eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
 
 
-def drop_exact_copies(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+def drop_exact_copies(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int = BUDGET_BYTES) -> DataFrame:
     """The documents that stay, with all their columns; of repeated rows one stays."""
-    g = groups(docs, key, text).select(F.col("text_sha256").alias("__sha"), F.col("keep_id").alias("__keep"))
-    d = docs.withColumn("__sha", F.sha2(F.coalesce(F.col(text), F.lit("")), 256))
-    kept = d.join(g, (d["__sha"] == g["__sha"]) & d[key].eqNullSafe(g["__keep"]), "left_semi")
-    return kept.dropDuplicates([key, "__sha"]).drop("__sha")
+    own = docs.columns
+    d = docs.toDF(*[f"c{i}" for i in range(len(own))])
+    k, t = f"c{own.index(key)}", f"c{own.index(text)}"
+    told = _told(d, d.withColumn("text_sha256", F.sha2(F.coalesce(F.col(t), F.lit("")), 256)), k, t, budget)
+    nth = F.row_number().over(Window.partitionBy(k, "text_sha256").orderBy(F.xxhash64(*d.columns)))
+    kept = told.where(F.col(k).eqNullSafe(F.col("keep_id"))).withColumn("nth", nth)
+    return kept.where("nth = 1").select(*d.columns).toDF(*own)

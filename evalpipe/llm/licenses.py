@@ -18,7 +18,6 @@ from functools import lru_cache
 import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from evalpipe.llm.frames import append, free_of
@@ -136,6 +135,7 @@ def scan_text(text: str | None) -> dict:
     flat = f" {b' '.join(words).decode('utf-8', 'surrogatepass')} "
     base: list[tuple[int, str]] = []
     labels: set[str] = set()
+    notices: set[str] = set()
     tag, doubt, seen, at = False, 1.0, 0, 0
     for end, (kind, label, back) in automaton().iter(flat):
         if kind == "base":
@@ -146,9 +146,10 @@ def scan_text(text: str | None) -> dict:
         if kind == "tag":
             tag = True
         else:
-            labels.add(label)
+            notices.add(label)
             doubt *= 1 - EVIDENCE[kind]
     expressions = []
+    labels |= notices
     if tag:
         for m in _TAG.finditer(text):
             head, rpn = leading(m[1])
@@ -159,17 +160,10 @@ def scan_text(text: str | None) -> dict:
     places = [p for p, _ in base]
     return {
         "n_words": len(words), "n_base": len(base), "first_word": min(places, default=None), "last_word": max(places, default=None),
-        "base_labels": ",".join(sorted({x for _, x in base})), "labels": ",".join(sorted(labels)), "license_tags": expressions, "score": 1 - doubt,
+        "base_labels": ",".join(sorted({x for _, x in base})), "labels": ",".join(sorted(labels)), "license_tags": expressions, "score": 1 - doubt, "notices": notices,
     }
 
 
-def notices(text: str | None) -> set[str]:
-    """Labels of the notice phrases alone, without what tags name."""
-    words = (text or "").encode("utf-8", "surrogatepass").translate(TO_WORDS).split()
-    flat = f" {b' '.join(words).decode('utf-8', 'surrogatepass')} "
-    return {label for _, (kind, label, _) in automaton().iter(flat) if kind != "tag"}
-
-
 FIELDS = [
     T.StructField("n_words", T.LongType()), T.StructField("n_base", T.LongType()), T.StructField("first_word", T.LongType()), T.StructField("last_word", T.LongType()),
     T.StructField("base_labels", T.StringType()), T.StructField("labels", T.StringType()), T.StructField("license_tags", T.ArrayType(T.StringType())), T.StructField("score", T.DoubleType()),
@@ -192,5 +186,14 @@ def license_scan(docs: DataFrame, text: str = "text") -> DataFrame:
 
 def permitted_only(docs: DataFrame, permitted: set[str], text: str = "text") -> DataFrame:
     """Documents without labels outside the permitted ones; tag expressions are evaluated (a or b needs one of both)."""
-    ok = F.udf(lambda tags, x: all(allowed(t, permitted) for t in tags or []) and notices(x) <= permitted, "boolean")
-    return license_scan(docs, text).where(ok("license_tags", text))
+    place = docs.columns.index(text)
+
+    def fits(t: str | None) -> bool:
+        x = scan_text(t)
+        return x["notices"] <= permitted and all(allowed(e, permitted) for e in x["license_tags"])
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array([fits(t.as_py()) for t in b.column(place)], pa.bool_()))
+
+    return docs.mapInArrow(scan, docs.schema)

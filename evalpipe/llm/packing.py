@@ -1,9 +1,10 @@
 """Best-fit packing with exact-complement hashing.
 
 Texts become pieces of at most `room` tokens. Packing needs only the pieces' counts by length: `plan` takes the longest
-length left, looks up a single length, a pair or a triple that fills the gap exactly, and consumes that combination as
-often as the counts allow; where no combination is exact, the best fit below the gap is taken and the rest filled in
-the same way. Every step uses up a length, so a plan has at most a few steps a length however many pieces there are.
+length left, asks an index of the sums of one, two and three lengths (`SumIndex`) for what fills the gap exactly, and
+consumes that combination as often as the counts allow; where no combination is exact, the best fit below the gap is taken
+and the rest filled in the same way. Every step uses up a length, so a plan has at most a few steps a length however many
+pieces there are.
 A piece then finds its sequence by its length and its rank among pieces of that length; ranks are counted over a range
 partitioning by (length, id, piece), which splits a length that a third of all pieces share.
 
@@ -28,72 +29,84 @@ from evalpipe.llm.tokens import tokenizer, widened
 ROOM = 2048
 
 
-def _fill(left: np.ndarray, gap: int, pairs: np.ndarray) -> list[int] | None:
-    """One, two or three lengths that are left and add up to the gap."""
-    if left[gap]:
-        return [gap]
-    a = np.arange(gap - 1, (gap + 1) // 2 - 1, -1)
-    hit = a[(left[a] > 0) & (left[gap - a] > (gap - a == a))]
-    if len(hit):
-        return [int(hit[0]), gap - int(hit[0])]
-    a = np.arange(gap - 2, 0, -1)
-    for x in a[(left[a] > 0) & pairs[gap - a]].tolist():
-        left[x] -= 1
-        two = _pair(left, gap - x)
-        left[x] += 1
-        if two:
-            return [x, *two]
-    return None
-
-
-def _pair(left: np.ndarray, s: int) -> list[int] | None:
-    a = np.arange(s - 1, (s + 1) // 2 - 1, -1)
-    hit = a[(left[a] > 0) & (left[s - a] > (s - a == a))]
-    return [int(hit[0]), s - int(hit[0])] if len(hit) else None
+class SumIndex:
+    """Sums of one, two and three lengths, with how many of each length are left.
+
+    The index keeps under each sum the largest length that may still begin a pair, or a triple, of that sum. Counts only
+    fall, so a length that can't begin one any more never will, and an entry only moves down: all look-ups together cost
+    a walk over each sum's lengths, whatever the counts are."""
+
+    def __init__(self, counts: dict[int, int], room: int):
+        self.room = room
+        self.left = [0] * (room + 1)
+        for k, n in counts.items():
+            self.left[k] = n
+        self.pair = list(range(-1, room))
+        self.triple = list(range(-2, room - 1))
+
+    def take(self, lengths: list[int], times: int = 1) -> None:
+        for x in lengths:
+            self.left[x] -= times
+
+    def _begins_pair(self, a: int, total: int) -> bool:
+        return self.left[a] > 0 and self.left[total - a] > (a == total - a)
+
+    def two(self, total: int) -> list[int] | None:
+        """A pair with this sum, the most unequal one."""
+        a, low = self.pair[total], (total + 1) // 2
+        while a >= low and a > 0 and not self._begins_pair(a, total):
+            a -= 1
+        self.pair[total] = a
+        return [a, total - a] if a >= low and a > 0 else None
+
+    def three(self, total: int) -> list[int] | None:
+        """A triple with this sum, with the largest first length."""
+        x = self.triple[total]
+        while x > 0:
+            if self.left[x] and (two := self.two(total - x)):
+                if self.left[x] > two.count(x):
+                    self.triple[total] = x
+                    return [x, *two]
+                # the pair would use x up: another pair of that sum may not
+                rest = total - x
+                for a in range(two[0] - 1, (rest + 1) // 2 - 1, -1):
+                    if self._begins_pair(a, rest) and self.left[x] > [a, rest - a].count(x):
+                        self.triple[total] = x
+                        return [x, a, rest - a]
+            x -= 1
+        self.triple[total] = x
+        return None
+
+    def exact(self, total: int) -> list[int] | None:
+        return [total] if self.left[total] else self.two(total) or self.three(total)
+
+    def best(self, total: int) -> int:
+        """The largest length left that goes in; 0: none."""
+        while total and not self.left[total]:
+            total -= 1
+        return total
 
 
 def plan(counts: dict[int, int], room: int = ROOM) -> list[tuple[tuple[int, ...], int]]:
     """(lengths of a sequence, how many such sequences); uses every piece once."""
-    left = np.zeros(room + 1, np.int64)
-    for k, n in counts.items():
-        left[k] = n
+    index = SumIndex(counts, room)
     out: list[tuple[tuple[int, ...], int]] = []
-    pairs, known = np.zeros(room + 1, bool), None
     for top in range(room, 0, -1):
-        while left[top]:
-            left[top] -= 1
+        while index.left[top]:
+            index.take([top])
             items, gap = [top], room - top
-            while gap:
-                if not left[1 : gap + 1].any():
-                    break
-                some = left > 0
-                if known is None or not np.array_equal(some, known):
-                    known = some
-                    pairs = _sums(some[1:], room)
-                got = _fill(left, gap, pairs)
-                if got is None:  # best fit: the largest that goes in, then the rest
-                    got = [int(np.flatnonzero(left[: gap + 1])[-1])]
-                for x in got:
-                    left[x] -= 1
+            while gap and (best := index.best(gap)):
+                got = index.exact(gap) or [best]
+                index.take(got)
                 items += got
                 gap -= sum(got)
-            use, times = np.unique(items, return_counts=True)
-            more = int((left[use] // times).min())
-            left[use] -= more * times
+            use = {x: items.count(x) for x in items}
+            more = min(index.left[x] // n for x, n in use.items())
+            index.take(items, more)
             out.append((tuple(items), more + 1))
     return out
 
 
-def _sums(some: np.ndarray, room: int) -> np.ndarray:
-    """Which sums two lengths have; lengths from 1."""
-    n = 1 << (2 * room + 2).bit_length()
-    s = np.fft.rfft(some.astype(float), n)
-    c = np.fft.irfft(s * s, n)[: max(room - 1, 0)] > 0.5
-    out = np.zeros(room + 1, bool)
-    out[2 : 2 + len(c)] = c[: max(room - 1, 0)]
-    return out
-
-
 def pieces(docs: DataFrame, tokenizer_path: str, room: int = ROOM, end_id: int = 0, key: str = "doc_id", text: str = "text", with_ids: bool = False) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32[, ids]): only documents longer than the room are cut."""
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids

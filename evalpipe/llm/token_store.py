@@ -114,15 +114,17 @@ _SHARD = "part int, seq int, start_in_part long, first_key long, last_key long,
 
 
 def _occurrences(keys: list) -> np.ndarray:
+    """Which occurrence of its key each is, from 0; those without a key count down from -1."""
     seen: dict = {}
     out = np.zeros(len(keys), np.int64)
     for i, k in enumerate(keys):
-        out[i] = seen[k] = seen.get(k, -1) + 1
+        n = seen[k] = seen.get(k, -1) + 1
+        out[i] = -1 - n if k is None else n
     return out
 
 
 def _null_free(keys: list) -> np.ndarray:
-    return np.array([-(2**63) if k is None else k for k in keys], np.int64)
+    return np.array([0 if k is None else k for k in keys], np.int64)
 
 
 def write_tokens(docs: DataFrame, path: str, tokenizer_path: str, end_id: int | None = 2, key: str = "doc_id", text: str = "text") -> None:
@@ -192,7 +194,7 @@ def digests(spark: SparkSession, path: str) -> DataFrame:
 
 def look_up(spark: SparkSession, path: str, keys: list[int]) -> DataFrame:
     """(doc_id, ids) of the given keys (first occurrences): shards are pruned by their key range, then asked by index."""
-    lo, hi = min(keys), max(keys)
+    lo, hi = min(keys, default=1), max(keys, default=0)  # no keys: no shard
     shards = spark.read.parquet(path).where((F.col("first_key") <= hi) & (F.col("last_key") >= lo)).select("id_bytes", "payload", "mph", "keys")
     want = np.array(sorted(set(keys)), np.int64)
 

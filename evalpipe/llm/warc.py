@@ -1,16 +1,19 @@
 """WARC archives of captured pages and their capture index.
 
 Records are written by Spark's text writer with the record terminator as line separator, so the files are WARC, whole-file
-gzip by default, on any file system Spark knows, rolled after a number of records; offsets count uncompressed bytes. Of captures with equal payloads one is a response and the
-others are revisits that refer to it; payloads are compared by SHA-1 and length.
+gzip by default, on any file system Spark knows, rolled after a number of records; offsets count uncompressed bytes. Of
+captures with equal payloads one is a response and the others are revisits that refer to it; payloads are compared by
+SHA-1 and length. Payloads move once, however many pages share one.
 
-The index is an external merge: reading gives capture entries; they are dealt by range of (URL key, timestamp, record),
-each task sorts what arrives into runs, spills runs beyond a budget to its private files, and merges them with a
-loser tree, so that the partitions, one after another, hold globally ordered capture histories. A URL with very many
-captures is split by timestamp and record.
+The index is an external merge. Each archive gives one locally sorted run of capture entries; runs are dealt by range of
+(URL key, timestamp, record), so that what a task receives is a sequence of sorted pieces of runs. It merges those with a
+loser tree; a buffer beyond the budget, or of very many pieces, becomes one sorted run and goes to the task's private file.
+The partitions, one after another, hold globally ordered capture histories, and a URL with very many captures is split by
+timestamp and record.
 
 Cases: null payloads are empty; null URLs have an empty key; control characters in URLs are percent-encoded; a repeated
-row is a record of its own; an empty table writes no record and reads an empty index.
+row is a record of its own with an id of its own; of rows with equal payloads and the largest id exactly one is the
+response, rows without an id only where none has one; an empty table writes no record and reads an empty index.
 """
 
 from __future__ import annotations
@@ -30,9 +33,13 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from evalpipe.llm.frames import with_groups
+
 RECORDS_PER_FILE = 1000
 RUN_ROWS = 20_000
 RUNS_IN_MEMORY = 8
+#: A buffer of more sorted pieces than this is sorted into one run instead.
+MOST_PIECES = 256
 #: Fixed values of the format.
 END = "\r\n\r\n"
 _PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -56,34 +63,36 @@ def _header(v: str | None) -> str:
     return re.sub(r"[\x00-\x20\x7f]", lambda m: f"%{ord(m[0]):02X}", v or "")
 
 
-def record(page_id: int | None, url: str | None, payload: str, captured: str, refers_to: int | None, revisit: bool) -> str:
+def record(page_id: int | None, row: int, url: str | None, payload: str, captured: str, refers_to: tuple[int | None, int] | None) -> str:
+    """One record; `row` sets apart rows that share an id. refers_to: id and row of the response that a revisit points to."""
     body = payload.encode()
     sha = base64.b32encode(hashlib.sha1(body).digest()).decode()  # noqa: S324  the format's digest
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(body)}\r\n\r\n"
-    head = ["WARC/1.1", f"WARC-Type: {'revisit' if revisit else 'response'}", f"WARC-Record-ID: <{_URN}{'' if page_id is None else page_id}>", f"WARC-Date: {captured}", f"WARC-Target-URI: {_header(url)}", f"WARC-Payload-Digest: sha1:{sha}"]
-    if revisit:
-        head += [f"WARC-Profile: {_PROFILE}", f"WARC-Refers-To: <{_URN}{refers_to}>"]
-    size = len(http) + (0 if revisit else len(body))
+    urn = lambda i, r: f"<{_URN}{'' if i is None else i}:{r}>"
+    head = ["WARC/1.1", f"WARC-Type: {'revisit' if refers_to else 'response'}", f"WARC-Record-ID: {urn(page_id, row)}", f"WARC-Date: {captured}", f"WARC-Target-URI: {_header(url)}", f"WARC-Payload-Digest: sha1:{sha}"]
+    if refers_to:
+        head += [f"WARC-Profile: {_PROFILE}", f"WARC-Refers-To: {urn(*refers_to)}"]
+    size = len(http) + (0 if refers_to else len(body))
     head += ["Content-Type: application/http; msgtype=response", f"Content-Length: {size}"]
-    return "\r\n".join(head) + "\r\n\r\n" + http + ("" if revisit else payload)
+    return "\r\n".join(head) + "\r\n\r\n" + http + ("" if refers_to else payload)
 
 
 def write_archives(pages: DataFrame, path: str, key: str = "page_id", url: str = "url", payload: str = "html", captured: str | None = None, crawl_date: str = "2024-01-01T00:00:00Z", min_bytes: int = 0, records_per_file: int = RECORDS_PER_FILE, compression: str = "gzip") -> None:
     """Writes a record a row. `captured` names a column of WARC dates as text; without it all have the crawl date."""
     when = F.lit(crawl_date) if captured is None else F.coalesce(F.col(captured).cast("string"), F.lit(crawl_date))
-    rows = pages.select(F.col(key).cast("long").alias("id"), F.col(url).alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body"), when.alias("captured"))
+    rows = pages.select(F.col(key).cast("long").alias("id"), F.monotonically_increasing_id().alias("row"), F.col(url).alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body"), when.alias("captured"))
     rows = rows.withColumn("sha", F.sha1(F.col("body").cast("binary"))).withColumn("n", F.octet_length("body"))
-    groups = rows.where(F.col("n") >= min_bytes).groupBy("sha", "n").agg(F.max("id").alias("first"), F.count("*").alias("copies")).where("copies > 1").drop("copies")
-    told = rows.join(groups, ["sha", "n"], "left")
+    groups = rows.where(F.col("n") >= min_bytes).groupBy("sha", "n").agg(F.max(F.struct("id", "row")).alias("first"), F.count("*").alias("copies")).where("copies > 1")
+    told = with_groups(rows, groups, ["sha", "n"], "copies", pages.count())
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out = []
-            for i, u, body, c, first in zip(*(x.to_pylist() for x in b.columns), strict=True):
-                out.append(record(i, u, body, c, first, first is not None and first != i))
+            for i, r, u, body, c, first_id, first_row in zip(*(x.to_pylist() for x in b.columns), strict=True):
+                out.append(record(i, r, u, body, c, None if first_row is None or first_row == r else (first_id, first_row)))
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.string())], ["value"])
 
-    built = told.select("id", "url", "body", "captured", "first").mapInArrow(build, "value string")
+    built = told.select("id", "row", "url", "body", "captured", "first.id", "first.row").toDF("id", "row", "url", "body", "captured", "first_id", "first_row").mapInArrow(build, "value string")
     built.write.option("lineSep", END).option("maxRecordsPerFile", records_per_file).option("compression", compression).text(path)
 
 
@@ -102,12 +111,13 @@ def parse(data: bytes) -> Iterator[tuple[dict[str, str], bytes, int, int]]:
 
 
 def _page(urn: str) -> int | None:
-    n = urn.strip("<>").removeprefix(_URN)
+    n = urn.strip("<>").removeprefix(_URN).split(":")[0]
     return int(n) if n else None
 
 
 def read_captures(spark: SparkSession, path: str) -> DataFrame:
-    """One entry a record; a response's digest and length are taken from its payload and held against its header."""
+    """One entry a record, an archive's in index order; a response's digest and length are taken from its payload and held
+    against its header."""
     try:
         files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt*").load(path).select("path", "content")
     except AnalysisException:
@@ -127,6 +137,7 @@ def read_captures(spark: SparkSession, path: str) -> DataFrame:
                     if kind == "response" and (len(body) != size or base64.b32encode(hashlib.sha1(body).digest()).decode() != sha):  # noqa: S324
                         raise ValueError(f"{name}: digest differs at {at}")
                     out.append((url_key(head["WARC-Target-URI"]), head["WARC-Date"], _page(head["WARC-Record-ID"]), kind, size, sha, _page(head["WARC-Refers-To"]) if kind == "revisit" else None, head["WARC-Target-URI"], name, at, n))
+                out.sort(key=_order)
                 yield _batch(out)
 
     return files.mapInArrow(entries, ENTRY)
@@ -180,25 +191,34 @@ def _order(r: tuple) -> tuple:
     return (r[0], r[1], r[2] is not None, r[2] or 0, r[8] or "", r[9])
 
 
+def pieces(rows: list[tuple], most: int = MOST_PIECES) -> list[list[tuple]]:
+    """The sorted pieces that rows consist of; all rows sorted where there are more than `most`."""
+    keys = [_order(r) for r in rows]
+    cuts = [i for i in range(1, len(rows)) if keys[i] < keys[i - 1]]
+    if len(cuts) >= most:
+        return [sorted(rows, key=_order)]
+    return [rows[a:z] for a, z in zip([0, *cuts], [*cuts, len(rows)], strict=True)] if rows else []
+
+
 def merge_index(captures: DataFrame, run_rows: int = RUN_ROWS, in_memory: int = RUNS_IN_MEMORY) -> DataFrame:
     """The entries in global order of URL key, timestamp and record, partition after partition."""
     dealt = captures.select(*_NAMES).repartitionByRange("url_key", "captured", "page_id", "file", "offset")
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        folder, runs, rows = None, [], []
+        folder, runs, rows, buffers = None, [], [], 0
 
         def close() -> None:
-            nonlocal folder, rows
-            rows.sort(key=_order)
-            if len(runs) < in_memory:
-                runs.append(rows)
+            nonlocal folder, rows, buffers
+            if buffers < in_memory:
+                runs.extend(pieces(rows))
             else:
+                rows.sort(key=_order)
                 folder = folder or tempfile.mkdtemp(prefix="runs-")
-                with open(name := f"{folder}/{len(runs)}", "wb") as f:
+                with open(name := f"{folder}/{buffers}", "wb") as f:
                     for lo in range(0, len(rows), 500):
                         pickle.dump(rows[lo : lo + 500], f, 5)
                 runs.append(_spilled(name))
-            rows = []
+            rows, buffers = [], buffers + 1
 
         try:
             for b in batches:

@@ -1,5 +1,6 @@
 """The training-data operators: brute force, round trips, held-out accuracy, and odd inputs."""
 
+import base64
 import hashlib
 import random
 import re
@@ -121,6 +122,16 @@ def test_licenses_odd(spark, odd, none):
     assert licenses.license_scan(odd).count() == len(ODD) and licenses.license_scan(none).count() == 0
 
 
+def test_tags_end_where_their_expression_does(spark):
+    of = lambda x: licenses.scan_text(f"SPDX-License-Identifier: {x}")
+    for x, want, labels in [("MIT -->", "MIT", "mit"), ("MIT. See LICENSE", "MIT", "mit"), ("(MIT OR GPL-2.0).", "(MIT OR GPL-2.0)", "gpl-2,mit"), ("MIT (see LICENSE", "MIT", "mit"), ("GPL-3.0-->", "GPL-3.0", "gpl-3"), ("MIT AND", "MIT AND", ""), ("MIT AND (GPL-2.0", "MIT AND (GPL-2.0", ""), ("", "", "")]:
+        got = of(x)
+        assert (got["license_tags"], got["labels"]) == ([want], labels)
+    rows = ["GNU General Public License", "Mozilla Public License", "SPDX-License-Identifier: MIT OR GPL-3.0", "GNU General Public License\nSPDX-License-Identifier: MIT OR GPL-3.0", "under the MIT license", "none"]
+    x = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in licenses.permitted_only(x, {"mit"}).collect()) == [2, 4, 5]
+
+
 # 3 and 6 classifiers
 
 
@@ -171,6 +182,19 @@ def test_quality_gradient():
         assert g[k].flat[at] == pytest.approx((loss(q) - loss(r)) / 2e-3, abs=2e-3)
 
 
+def test_quality_filters_see_every_place():
+    """A word counts alike at odd and even offsets and at the very end of a text of any length."""
+    word = b"signal"
+    f = np.zeros((quality.WIDTH, 256, quality.FILTERS))
+    for j, c in enumerate(word):
+        f[j, c, 0] = 1.0
+    m = quality.QualityModel(f, np.full(quality.FILTERS, -5.0), np.eye(quality.FILTERS)[0] * 4, np.zeros(quality.FILTERS), 0.0)
+    texts = [b"." * k + word for k in range(6)] + [b"." * k + word + b"..." for k in range(6)]
+    buf, off = np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+    got = m.scores(buf, off)
+    assert np.allclose(got, 1 / (1 + np.exp(-4.0)))
+
+
 def test_quality_odd(spark, odd, none):
     m = quality.fit([])
     assert [r["predicted"] for r in quality.score(odd, m).collect()] and quality.score(none, m).count() == 0
@@ -319,6 +343,16 @@ def encodings(rows):
     return [x.ids for x in t.encode_batch([r or "" for r in rows], add_special_tokens=False)]
 
 
+def test_token_store_edges(spark):
+    rows = [(None, "a"), (-(2**63), "b c"), (0, "d"), (None, "e f g"), (0, "h"), (2**63 - 1, "i")]
+    path = Scratch(spark).path("t")
+    token_store.write_tokens(spark.createDataFrame(rows, "doc_id long, text string"), path, TOK)
+    got = sorted((r["doc_id"] is not None, r["doc_id"] or 0, r["n_tokens"]) for r in token_store.digests(spark, path).collect())
+    assert got == sorted((i is not None, i or 0, len(e) + 1) for (i, _), e in zip(rows, encodings([t for _, t in rows]), strict=True))
+    assert token_store.look_up(spark, path, []).count() == 0
+    assert {r["doc_id"] for r in token_store.look_up(spark, path, [-(2**63), 0, 5]).collect()} == {-(2**63), 0}
+
+
 def test_token_store_round_trip(spark, docs, odd, none):
     for x in (docs, odd):
         path = Scratch(spark).path("t")
@@ -353,6 +387,23 @@ def test_plan_is_exact():
     assert packing.plan({5: 2, 3: 1, 2: 1}, 10) == [((5, 5), 1), ((3, 2), 1)]
 
 
+def test_sum_index_finds_what_there_is():
+    """Every exact combination that exists is found, also after lengths have run out."""
+    from itertools import combinations_with_replacement
+
+    rng = random.Random(6)
+    for _ in range(60):
+        counts = {rng.randrange(1, 30): rng.randrange(1, 3) for _ in range(rng.randrange(1, 12))}
+        index = packing.SumIndex(counts, 40)
+        while any(index.left):
+            for total in range(1, 41):
+                some = [x for x, n in enumerate(index.left) if n]
+                for size, got in ((2, index.two(total)), (3, index.three(total))):
+                    there = any(sum(c) == total and all(index.left[x] >= c.count(x) for x in c) for c in combinations_with_replacement(some, size))
+                    assert (got is not None) == there and (got is None or sum(got) == total and all(index.left[x] >= got.count(x) for x in got))
+            index.take([rng.choice([x for x, n in enumerate(index.left) if n])])
+
+
 def test_packing(spark, docs, odd, none):
     for x in (docs, odd):
         o = packing.pack(packing.pieces(x, TOK, with_ids=True), Scratch(spark))
@@ -511,9 +562,54 @@ def test_exact_odd(spark, odd, none):
     assert kept.columns == odd.columns and kept.count() == 7
 
 
+def test_exact_with_clashing_names_and_ties(spark):
+    rows = [(5, "t", "u", 1), (5, "t", "u", 2), (3, "t", "w", 3), (None, None, "x", 4)]
+    x = spark.createDataFrame(rows, "doc_id long, text string, __sha string, keep_id int")
+    kept = exact_dedup.drop_exact_copies(x)
+    assert kept.columns == x.columns
+    got = sorted((r[0] or 0, r[1] or "", r[2]) for r in kept.collect())
+    assert got == [(0, "", "x"), (5, "t", "u")] and {tuple(r) for r in kept.collect()} == {tuple(r) for r in exact_dedup.drop_exact_copies(x.repartition(3)).collect()}
+
+
+def test_exact_group_of_a_third(spark):
+    rows = [(i, "same" if i % 3 == 0 else f"t{i}") for i in range(900)]
+    got = {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact_dedup.exact_classes(spark.createDataFrame(rows, "doc_id long, text string").repartition(5)).collect()}
+    assert got == {i: (897, 300, i == 897) if i % 3 == 0 else (i, 1, True) for i in range(900)}
+
+
 # 10 archives
 
 
+def test_archives_with_repeated_rows_and_null_ids(spark):
+    rows = [(2, "u", "x"), (2, "u", "x"), (1, "v", "x"), (None, "w", "x"), (None, "a", "y"), (None, "b", "y"), (7, "c", None), (9, "c", ""), (4, "d", "z")]
+    path = Scratch(spark).path("w")
+    warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3), path)
+    got = warc.read_captures(spark, path).collect()
+    of = lambda n, size: sorted((r["page_id"] or 0, r["record_type"], r["refers_to"]) for r in got if r["payload_digest"] == n and r["payload_bytes"] == size)
+    sha = lambda t: base64.b32encode(hashlib.sha1(t).digest()).decode()
+    key = lambda r: (r[0], r[1], r[2] or 0)
+    assert sorted(of(sha(b"x"), 1), key=key) == [(0, "revisit", 2), (1, "revisit", 2), (2, "response", None), (2, "revisit", 2)]
+    assert sorted(x[1] for x in of(sha(b"y"), 1)) == ["response", "revisit"]
+    assert of(sha(b""), 0) == [(7, "revisit", 9), (9, "response", None)] and of(sha(b"z"), 1) == [(4, "response", None)]
+    texts = "".join(r[0] for r in spark.read.option("wholetext", True).text(path).collect())
+    ids = re.findall(r"WARC-Record-ID: <([^>]+)>", texts)
+    assert len(ids) == len(set(ids)) == len(rows) and set(re.findall(r"WARC-Refers-To: <([^>]+)>", texts)) <= set(ids)
+
+
+def test_index_merges_one_run_an_archive(spark):
+    rows = [(i, f"http://h{(i * 7919) % 400}.org/{i % 3}", f"p{i}") for i in range(400)]
+    path = Scratch(spark).path("w")
+    warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4), path, records_per_file=20)
+    captures = warc.read_captures(spark, path)
+    runs = captures.mapInArrow(lambda bs: (pa.RecordBatch.from_arrays([pa.array([len(warc.pieces(list(zip(*(c.to_pylist() for c in b.columns), strict=True))))])], ["n"]) for b in bs if b.num_rows), "n long")
+    assert 1 < sum(r["n"] for r in runs.collect()) <= captures.select("file").distinct().count() == 20
+    for kw in ({}, {"run_rows": 30, "in_memory": 2}):
+        merged = [tuple(r) for r in warc.merge_index(captures, **kw).collect()]
+        assert merged == sorted((tuple(r) for r in captures.collect()), key=warc._order)
+    some = [tuple(r) for r in captures.collect()]
+    assert len(warc.pieces(some)) > 10 and len(warc.pieces(some, 5)) == 1 and sorted(sum(warc.pieces(some), [])) == sorted(some)
+
+
 def test_loser_tree():
     rng = random.Random(1)
     for k in range(9):
