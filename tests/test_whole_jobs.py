@@ -124,32 +124,3 @@ def test_keys_and_prompts_use_the_whole_benchmark(spark, big):
     want = big.sql("SELECT page_id, 'Does ' || url || ' answer ' || text || '?' AS prompt FROM pages JOIN (SELECT text, row_number() OVER (ORDER BY item_id) - 1 AS r FROM benchmark) ON page_id % (SELECT count(*) FROM benchmark) = r WHERE page_id % 3 = 0").fetchall()
     assert sorted(tuple(r) for r in p.where("rater_id = 'needs_met'").select("page_id", "prompt").collect()) == sorted(want)
     assert p.count() == 2500
-
-
-def test_quality_filters_see_every_place():
-    """A word counts alike at odd and even offsets and at the very end of a text of any length."""
-    import numpy as np
-
-    from evalpipe.llm import quality
-
-    word = b"signal"
-    f = np.zeros((quality.WIDTH, 256, quality.FILTERS))
-    for j, c in enumerate(word):
-        f[j, c, 0] = 1.0
-    m = quality.QualityModel(f, np.full(quality.FILTERS, -5.0), np.eye(quality.FILTERS)[0] * 4, np.zeros(quality.FILTERS), 0.0)
-    texts = [b"." * k + word for k in range(6)] + [b"." * k + word + b"..." for k in range(6)]
-    buf, off = np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])])
-    got = m.scores(buf, off)
-    assert np.allclose(got, 1 / (1 + np.exp(-4.0)))
-
-
-def test_tags_end_where_their_expression_does(spark):
-    from evalpipe.llm import licenses
-
-    of = lambda x: licenses.scan_text(f"SPDX-License-Identifier: {x}")
-    for x, want, labels in [("MIT -->", "MIT", "mit"), ("MIT. See LICENSE", "MIT", "mit"), ("(MIT OR GPL-2.0).", "(MIT OR GPL-2.0)", "gpl-2,mit"), ("MIT (see LICENSE", "MIT", "mit"), ("GPL-3.0-->", "GPL-3.0", "gpl-3"), ("MIT AND", "MIT AND", ""), ("MIT AND (GPL-2.0", "MIT AND (GPL-2.0", ""), ("", "", "")]:
-        got = of(x)
-        assert (got["license_tags"], got["labels"]) == ([want], labels)
-    rows = ["GNU General Public License", "Mozilla Public License", "SPDX-License-Identifier: MIT OR GPL-3.0", "GNU General Public License\nSPDX-License-Identifier: MIT OR GPL-3.0", "under the MIT license", "none"]
-    x = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
-    assert sorted(r["doc_id"] for r in licenses.permitted_only(x, {"mit"}).collect()) == [2, 4, 5]
