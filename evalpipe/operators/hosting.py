@@ -93,14 +93,14 @@ def scale_shared(spark, sf_dir):
     return rebalance(_loads(spark, sf_dir), 20, "day")
 
 
-_POOL = f"WITH {ticks_sql('rater_id')}, lo AS (SELECT rater_id, CAST(sum(n) AS DOUBLE) / 720 AS load FROM tk GROUP BY ALL), one AS (SELECT *, 1 AS g FROM lo), {rebalance_sql('one', 15, 'g', 'rb')}, pc AS (SELECT 'dedicated' AS kind, tk.rater_id, tick, n, CAST(3 AS BIGINT) AS cap FROM tk UNION ALL SELECT 'shared', tk.rater_id, tick, n, replicas FROM tk JOIN rb USING (rater_id)), {drain_sql('cap', 'kind, rater_id', 'pc')}"
+_POOL = f"WITH {ticks_sql('rater_id')}, lo AS (SELECT rater_id, CAST(avg(n) AS DOUBLE) AS load FROM tk GROUP BY ALL), one AS (SELECT *, 1 AS g FROM lo), {rebalance_sql('one', 15, 'g', 'rb')}, pc AS (SELECT 'dedicated' AS kind, tk.rater_id, tick, n, CAST(3 AS BIGINT) AS cap FROM tk UNION ALL SELECT 'shared', tk.rater_id, tick, n, replicas FROM tk JOIN rb USING (rater_id)), {drain_sql('cap', 'kind, rater_id', 'pc')}"
 
 
 @query("pool_compare", _POOL + " SELECT kind, CAST(sum(departed) AS BIGINT) AS served, max(backlog) AS most_backlog, round(avg(backlog), 6) AS mean_backlog FROM dr GROUP BY ALL")
 def pool_compare(spark, sf_dir):
     """Fifteen replicas, three a rater or shared by load."""
     t = arrivals(events_trace(spark, sf_dir))
-    load = t.groupBy("rater_id").agg((F.sum("n").cast("double") / 720).alias("load")).withColumn("g", F.lit(1))
+    load = t.groupBy("rater_id").agg(F.avg("n").alias("load")).withColumn("g", F.lit(1))
     reps = rebalance(load, 15, "g").select("rater_id", "replicas")
     both = t.select(F.lit("dedicated").alias("kind"), "rater_id", "tick", "n", F.lit(3).cast("long").alias("cap")).union(t.join(F.broadcast(reps), "rater_id").select(F.lit("shared"), "rater_id", "tick", "n", "replicas"))
     return drain(both, F.col("cap"), ("kind", "rater_id")).groupBy("kind").agg(F.sum("departed").alias("served"), F.max("backlog").alias("most_backlog"), F.round(F.avg("backlog"), 6).alias("mean_backlog"))
@@ -148,13 +148,14 @@ def latency_allocation(spark, sf_dir):
     return drain(t, cap).groupBy("rater_id").agg(F.round(F.sum("backlog") / F.sum("n"), 6).alias("mean_wait"), F.max("backlog").alias("most_backlog"))
 
 
-_D = f"WITH {_CAPS}, k AS (SELECT rater_id, request_id, t // {HOUR} AS arrived, row_number() OVER (PARTITION BY rater_id ORDER BY t, request_id) AS k FROM e), cum AS (SELECT rater_id, tick, sum(departed) OVER (PARTITION BY rater_id ORDER BY tick) AS hi, sum(departed) OVER (PARTITION BY rater_id ORDER BY tick) - departed AS lo FROM dr)"
+# first come, first served at c a tick: task k (from 0) leaves in tick floor((k + max of c * arrived - k up to it) / c)
+_D = f"WITH e AS ({E_SQL}), k AS (SELECT rater_id, CASE rater_id WHEN 'click' THEN 60 ELSE 3 END AS cap, t // {HOUR} AS arrived, row_number() OVER (PARTITION BY rater_id ORDER BY t, request_id) - 1 AS k FROM e WHERE rater_id IN ('click', 'view')), d AS (SELECT *, (k + max(cap * arrived - k) OVER (PARTITION BY rater_id ORDER BY k)) // cap AS lt FROM k)"
 
 
-@query("wl_latency", _D + " SELECT k.rater_id, arrived // 24 AS day, count(*) AS n, round(quantile_cont(cum.tick - arrived, 0.75), 4) AS p75_hours FROM k JOIN cum ON k.rater_id = cum.rater_id AND k.k > lo AND k.k <= hi GROUP BY ALL")
+@query("wl_latency", _D + " SELECT rater_id, arrived // 24 AS day, count(*) AS n, round(quantile_cont(lt - arrived, 0.75), 4) AS p75_hours FROM d GROUP BY ALL")
 def wl_latency(spark, sf_dir):
     """75th percentile of the wait by day of two raters with a twentyfold difference in allocation, a fixed one at every size.
-    Tasks that wait at the last arrival are followed to their end (the twin leaves them out)."""
+    Tasks that wait at the last arrival are followed to their end."""
     from evalpipe.operators.queueing import task_departures
 
     e = events_trace(spark, sf_dir).where("rater_id IN ('click', 'view')")
@@ -166,7 +167,6 @@ def latency_p75(departures: DataFrame, *by: str) -> DataFrame:
     return departures.groupBy(*by, F.floor(F.col("arrived") / 24).cast("long").alias("day")).agg(F.count("*").alias("n"), F.round(F.expr("percentile(wait, 0.75)"), 4).alias("p75_hours"))
 
 
-# first come, first served at c a tick: task k (from 0) leaves in tick floor((k + max of c * arrived - k up to it) / c)
 _W6 = f"WITH e AS ({E_SQL}), c AS (SELECT greatest(1, CAST(round(3 * count(*) / 10000) AS BIGINT)) AS c FROM e), lo AS (SELECT 1 AS g, rater_id, CAST(count(*) AS DOUBLE) AS load FROM e WHERE rater_id IN ('click', 'view') GROUP BY ALL), {rebalance_sql('lo', '(SELECT 21 * c FROM c)', 'g', 'rb')}, cp AS (SELECT 'dedicated' AS kind, rater_id, CASE rater_id WHEN 'click' THEN 20 * c ELSE c END AS cap FROM lo, c UNION ALL SELECT 'shared', rater_id, replicas FROM rb), k AS (SELECT kind, rater_id, cap, t // {HOUR} AS arrived, row_number() OVER (PARTITION BY kind, rater_id ORDER BY t, request_id) - 1 AS k FROM e JOIN cp USING (rater_id)), d AS (SELECT *, (k + max(cap * arrived - k) OVER (PARTITION BY kind, rater_id ORDER BY k)) // cap AS lt FROM k)"
 
 

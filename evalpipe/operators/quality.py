@@ -11,9 +11,15 @@ from evalpipe.sources.tables import small, table
 from evalpipe.sources.traces import L_SQL, STACKS_SQL, orders_trace, rated_documents, two_stacks
 
 
-def position_weight(rank: Column, kind: str = "reciprocal", rho: float = 0.8) -> Column:
-    """Weights that fall with the rank: reciprocal, log_discount, geometric, or uniform for comparison."""
+#: Weights by place of the kind `table`; places beyond it weigh nothing.
+WEIGHT_TABLE = (1.0, 0.7, 0.5, 0.4, 0.3, 0.2, 0.1)
+
+
+def position_weight(rank: Column, kind: str = "reciprocal", rho: float = 0.8, table: tuple[float, ...] = WEIGHT_TABLE) -> Column:
+    """Weights that fall with the rank: reciprocal, log_discount, geometric, of a table, or uniform for comparison."""
     r = rank.cast("double")
+    if kind == "table":
+        return F.coalesce(F.try_element_at(F.array(*[F.lit(float(x)) for x in table]), rank.cast("int")), F.lit(0.0))
     return {"reciprocal": lambda: 1 / r, "log_discount": lambda: 1 / F.log2(r + 1), "geometric": lambda: F.pow(F.lit(rho), r - 1), "uniform": lambda: F.lit(1.0)}[kind]()
 
 
@@ -69,10 +75,19 @@ def diff_stacks(results: DataFrame) -> DataFrame:
     return a.join(b, ["query_id", "result_id"], "full_outer").withColumn("change", change)
 
 
+def correlation(a: str, b: str) -> Column:
+    """Pearson's correlation; null where one side doesn't vary."""
+    return F.try_divide(F.covar_pop(a, b), F.stddev_pop(a) * F.stddev_pop(b))
+
+
+def corr_sql(a: str, b: str) -> str:
+    return f"covar_pop({a}, {b}) / nullif(stddev_pop({a}) * stddev_pop({b}), 0)"
+
+
 def agreement(pairs: DataFrame, *by: str) -> DataFrame:
     """AI against expert labels (0 or 1, and an AI score): accuracy, precision, recall, F1, kappa, mean error, correlation."""
     yes = lambda a, e: F.sum(F.when((F.col("ai") == a) & (F.col("expert") == e), 1).otherwise(0))
-    g = pairs.groupBy(*by).agg(F.count("*").alias("n"), yes(1, 1).alias("tp"), yes(1, 0).alias("fp"), yes(0, 1).alias("fn"), yes(0, 0).alias("tn"), F.avg(F.abs(F.col("score") - F.col("expert"))).alias("mae"), F.corr("score", "expert").alias("pearson"))
+    g = pairs.groupBy(*by).agg(F.count("*").alias("n"), yes(1, 1).alias("tp"), yes(1, 0).alias("fp"), yes(0, 1).alias("fn"), yes(0, 0).alias("tn"), F.avg(F.abs(F.col("score") - F.col("expert"))).alias("mae"), correlation("score", "expert").alias("pearson"))
     div = F.try_divide
     po = (F.col("tp") + F.col("tn")) / F.col("n")
     pe = ((F.col("tp") + F.col("fp")) * (F.col("tp") + F.col("fn")) + (F.col("fn") + F.col("tn")) * (F.col("fp") + F.col("tn"))) / (F.col("n") * F.col("n"))
@@ -108,7 +123,7 @@ def agree_sql(by: str, source: str) -> str:
     return f"""SELECT {by}, n, round((tp + tn) / n, 6) AS accuracy, round(tp / nullif(tp + fp, 0), 6) AS precision, round(tp / nullif(tp + fn, 0), 6) AS recall, round(2 * tp / nullif(2 * tp + fp + fn, 0), 6) AS f1,
       round(((tp + tn) / n - pe) / nullif(1 - pe, 0), 6) AS kappa, round(mae, 6) AS mae, round(pearson, 6) AS pearson FROM (SELECT *, ((tp + fp) * (tp + fn) + (fn + tn) * (fp + tn)) / (n * n) AS pe FROM (
       SELECT {by}, count(*) AS n, CAST(count(*) FILTER (ai = 1 AND expert = 1) AS BIGINT) AS tp, CAST(count(*) FILTER (ai = 1 AND expert = 0) AS BIGINT) AS fp, CAST(count(*) FILTER (ai = 0 AND expert = 1) AS BIGINT) AS fn, CAST(count(*) FILTER (ai = 0 AND expert = 0) AS BIGINT) AS tn,
-      avg(abs(score - expert)) AS mae, corr(score, expert) AS pearson FROM {source} GROUP BY ALL))"""
+      avg(abs(score - expert)) AS mae, {corr_sql('score', 'expert')} AS pearson FROM {source} GROUP BY ALL))"""
 
 
 def judged(spark, sf_dir) -> DataFrame:
@@ -186,11 +201,12 @@ def pq_total_delta(spark, sf_dir):
 
 
 @query("pq_weight_kinds", f"""WITH s AS ({STACKS_SQL}), x AS (SELECT rank, CAST(l.quality AS DOUBLE) AS r FROM s JOIN labels l ON s.result_id = l.doc_id)
-  SELECT 'reciprocal' AS kind, round(sum(r / rank), 4) AS total FROM x UNION ALL SELECT 'log_discount', round(sum(r / log2(rank + 1)), 4) FROM x UNION ALL SELECT 'geometric', round(sum(r * pow(0.8, rank - 1)), 4) FROM x UNION ALL SELECT 'uniform', round(sum(r), 4) FROM x""")
+  SELECT 'reciprocal' AS kind, round(sum(r / rank), 4) AS total FROM x UNION ALL SELECT 'log_discount', round(sum(r / log2(rank + 1)), 4) FROM x UNION ALL SELECT 'geometric', round(sum(r * pow(0.8, rank - 1)), 4) FROM x UNION ALL SELECT 'uniform', round(sum(r), 4) FROM x
+  UNION ALL SELECT 'table', round(sum(r * coalesce([1.0, 0.7, 0.5, 0.4, 0.3, 0.2, 0.1][rank], 0)), 4) FROM x""")
 def pq_weight_kinds(spark, sf_dir):
     x = two_stacks(spark, sf_dir).join(_ratings(spark, sf_dir), "result_id")
     out = None
-    for k in ("reciprocal", "log_discount", "geometric", "uniform"):
+    for k in ("reciprocal", "log_discount", "geometric", "uniform", "table"):
         y = x.agg(F.round(F.sum(F.col("rating") * position_weight(F.col("rank"), k)), 4).alias("total")).select(F.lit(k).alias("kind"), "total")
         out = y if out is None else out.union(y)
     return out

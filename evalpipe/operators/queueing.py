@@ -5,6 +5,9 @@ Requests are first counted by rater, class and tick; every window below runs ove
 
 from __future__ import annotations
 
+import math
+
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -63,25 +66,25 @@ def drain_priority(ticks: DataFrame, capacity: int, classes: list[str]) -> DataF
 
 
 def task_departures(tasks: DataFrame, drained: DataFrame, by: tuple[str, ...] = ("rater_id",), tick_us: int = HOUR, capacity: Column | int | None = None) -> DataFrame:
-    """Each task's arrival and departure tick: the k-th task leaves in the first tick whose cumulative departures reach k.
-    One sort brings tasks and ticks together; the next tick's mark is carried back to the tasks before it. What still waits
-    after the last tick has null, or leaves at `capacity` a tick from then on (a Column of `by`), if it is given."""
-    w = Window.partitionBy(*by).orderBy("t", "request_id")
-    k = tasks.select(*by, "request_id", F.floor(F.col("t") / F.lit(tick_us)).cast("long").alias("arrived"), F.row_number().over(w).cast("long").alias("k"))
-    cum = drained.select(*by, "tick", F.sum("departed").over(Window.partitionBy(*by).orderBy("tick")).alias("k")).groupBy(*by, "k").agg(F.min("tick").alias("tick")).where("k > 0")
-    both = k.select(*by, "k", F.lit(0).alias("what"), "request_id", "arrived", F.lit(None).cast("long").alias("tick")).union(cum.select(*by, "k", F.lit(1).alias("what"), F.lit(None).cast(k.schema["request_id"].dataType).alias("request_id"), F.lit(None).cast("long").alias("arrived"), "tick"))
-    # read backwards: a frame that only grows costs one step a row, one that shrinks would be recomputed for each
-    back = Window.partitionBy(*by).orderBy(F.desc("k"), F.desc("what")).rowsBetween(Window.unboundedPreceding, 0)
-    x = both.withColumn("left", F.last("tick", ignorenulls=True).over(back)).where("what = 0")
-    if capacity is not None:
-        end = drained.groupBy(*by).agg(F.max("tick").alias("end"), F.sum("departed").alias("served"))  # a row a rater
-        c = F.lit(capacity) if isinstance(capacity, int) else capacity
-        x = x.join(F.broadcast(end), [*by]).withColumn("left", F.coalesce("left", F.col("end") + F.floor((F.col("k") - F.col("served") - 1) / c).cast("long") + 1))
+    """Each task's arrival and departure tick: a task leaves after the backlog that it meets and the tasks before it in its
+    own tick, `capacity` a tick. Tasks are numbered within their tick alone, so no task of Spark's holds more than a tick.
+    What still waits after the last tick has null, or is followed to its departure if `capacity`, a Column of `by`, is given;
+    otherwise it is what left in the busiest tick, which is the capacity wherever anything waits."""
+    last = Window.partitionBy(*by).orderBy("tick")
+    every = Window.partitionBy(*by)  # a row a tick
+    marks = drained.select(*by, F.col("tick").alias("arrived"), F.coalesce(F.lag("backlog").over(last), F.lit(0)).alias("ahead"), F.max("departed").over(every).alias("rate"), F.max("tick").over(every).alias("end"))
+    x = tasks.select(*by, "request_id", "t", F.floor(F.col("t") / F.lit(tick_us)).cast("long").alias("arrived")).join(marks, [*by, "arrived"])
+    place = F.row_number().over(Window.partitionBy(*by, "arrived").orderBy("t", "request_id")) - 1
+    rate = F.col("rate") if capacity is None else F.lit(capacity) if isinstance(capacity, int) else capacity
+    left = F.col("arrived") + F.floor((F.col("ahead") + place) / rate).cast("long")
+    x = x.withColumn("left", left)
+    if capacity is None:
+        x = x.withColumn("left", F.when(F.col("left") <= F.col("end"), F.col("left")))
     return x.select(*by, "request_id", "arrived", "left", (F.col("left") - F.col("arrived")).alias("wait"))
 
 
 def burstiness(ticks: DataFrame, value: str, *by: str) -> DataFrame:
-    return ticks.groupBy(*by).agg(F.round(F.max(value) / F.avg(value), 6).alias("peak_to_mean"), F.round(F.stddev_pop(value) / F.avg(value), 6).alias("variation"))
+    return ticks.groupBy(*by).agg(F.round(F.try_divide(F.max(value), F.avg(value)), 6).alias("peak_to_mean"), F.round(F.try_divide(F.stddev_pop(value), F.avg(value)), 6).alias("variation"))
 
 
 @query("batch_assign", f"WITH r AS ({L_SQL}) SELECT request_id, workflow_id, rater_id, (i - 1) // 12 AS batch_no, (i - 1) % 12 AS pos FROM (SELECT *, row_number() OVER (PARTITION BY requester_id, rater_id ORDER BY t, request_id) AS i FROM r)")
@@ -148,10 +151,10 @@ def queue_priority(spark, sf_dir):
     return drain_priority(arrivals(events_trace(spark, sf_dir), by=("rater_id", "priority_class")), 3, CLASSES).select("rater_id", "tick", "priority_class", "n", "backlog", "departed")
 
 
-@query("queue_fifo", f"WITH {ticks_sql('rater_id')}, {drain_sql('3')}, {_DEPART} SELECT rater_id, CASE WHEN requester_id % 20 < 17 THEN 'high' ELSE 'low' END AS priority_class, count(*) AS n, round(avg(cum.tick - k.arrived), 6) AS mean_wait FROM k JOIN (SELECT event_id AS request_id, user_id AS requester_id FROM events) u USING (request_id) JOIN cum USING (rater_id) WHERE k.k > cum.lo AND k.k <= cum.hi GROUP BY ALL")
+# first come, first served at c a tick: task k (from 0) leaves in tick floor((k + max of c * arrived - k up to it) / c)
+@query("queue_fifo", f"WITH e AS ({E_SQL}), k AS (SELECT rater_id, priority_class, t // 3600000000 AS arrived, row_number() OVER (PARTITION BY rater_id ORDER BY t, request_id) - 1 AS k FROM e), d AS (SELECT *, (k + max(3 * arrived - k) OVER (PARTITION BY rater_id ORDER BY k)) // 3 AS lt FROM k) SELECT rater_id, priority_class, count(*) AS n, round(avg(lt - arrived), 6) AS mean_wait FROM d GROUP BY ALL")
 def queue_fifo(spark, sf_dir):
-    """Served in order of arrival: both classes wait alike. Tasks that wait at the last arrival are followed to their end (the
-    twin leaves them out)."""
+    """Served in order of arrival: both classes wait alike. Tasks that wait at the last arrival are followed to their end."""
     e = events_trace(spark, sf_dir)
     x = task_departures(e, drain(arrivals(e), 3), capacity=3).join(e.select("request_id", "priority_class"), "request_id")
     return x.groupBy("rater_id", "priority_class").agg(F.count("*").alias("n"), F.round(F.avg("wait"), 6).alias("mean_wait"))
@@ -178,10 +181,10 @@ def wl_capacity(spark, sf_dir):
     return drain(t, F.col("capacity"), ("capacity", "rater_id")).groupBy("capacity").agg(F.max("backlog").alias("most_backlog"), F.sum("departed").alias("served"))
 
 
-@query("wl_priority", f"WITH {_PRIO} SELECT priority_class, CAST(sum(n) AS BIGINT) AS n, round(sum(n) / (SELECT sum(n) FROM prio), 6) AS share, round(sum(backlog) / sum(n), 6) AS mean_wait FROM prio GROUP BY ALL")
+@query("wl_priority", f"WITH {_PRIO} SELECT priority_class, CAST(sum(n) AS BIGINT) AS n, round(sum(n) / (SELECT sum(n) FROM prio), 6) AS share, round(sum(backlog) / nullif(sum(n), 0), 6) AS mean_wait FROM prio GROUP BY ALL")
 def wl_priority(spark, sf_dir):
     p = queue_priority(spark, sf_dir).groupBy("priority_class").agg(F.sum("n").alias("n"), F.sum("backlog").alias("q"))
-    return p.select("priority_class", "n", F.round(F.col("n") / F.sum("n").over(Window.partitionBy()), 6).alias("share"), F.round(F.col("q") / F.col("n"), 6).alias("mean_wait"))
+    return p.select("priority_class", "n", F.round(F.try_divide(F.col("n"), F.sum("n").over(Window.partitionBy())), 6).alias("share"), F.round(F.try_divide("q", "n"), 6).alias("mean_wait"))
 
 
 @query("priority_slowdown", f"WITH {_PRIO}, g AS (SELECT rater_id, sum(backlog) FILTER (priority_class = 'high') / sum(n) FILTER (priority_class = 'high') AS high_wait, sum(backlog) FILTER (priority_class = 'low') / sum(n) FILTER (priority_class = 'low') AS low_wait FROM prio GROUP BY ALL) SELECT rater_id, round(high_wait, 6) AS high_wait, round(low_wait, 6) AS low_wait, round(low_wait / nullif(high_wait, 0), 6) AS slowdown FROM g")
@@ -194,18 +197,20 @@ def priority_slowdown(spark, sf_dir):
 
 def backpressure(ticks: DataFrame, capacity: int, initial: float = 2.0, probe: float = 0.25, floor: float = 1.0, ceiling: float = 64.0) -> DataFrame:
     """The delivery rate of each tick: after errors the rate that succeeded, otherwise the last one, raised by the probe. A
-    fold over the ticks of a rater; ticks number far fewer than requests."""
-    arr = ticks.groupBy("rater_id").agg(F.array_sort(F.collect_list(F.struct("tick", "n"))).alias("ts"))
-    start = F.struct(F.lit(initial).alias("rate"), F.lit(0.0).alias("wait"), F.array().cast("array<struct<tick:bigint,rate:double,sent:double,ok:double>>").alias("out"))
-
-    def step(s, x):
-        ready = s["wait"] + x["n"]
-        sent = F.least(ready, F.floor(s["rate"]).cast("double"))
-        ok = F.least(sent, F.lit(float(capacity)))
-        rate = F.when(sent > ok, F.greatest(F.lit(floor), ok * (1 + probe))).otherwise(F.least(F.lit(ceiling), s["rate"] * (1 + probe)))
-        return F.struct(rate.alias("rate"), (ready - ok).alias("wait"), F.concat(s["out"], F.array(F.struct(x["tick"].alias("tick"), s["rate"].alias("rate"), sent.alias("sent"), ok.alias("ok")))).alias("out"))
-
-    return arr.select("rater_id", F.explode(F.aggregate("ts", start, step, lambda s: s["out"])).alias("o")).select("rater_id", "o.*")
+    loop over the ticks of a rater; ticks number far fewer than requests."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        rate, wait, out = initial, 0.0, []
+        for tick, n in pdf.sort_values("tick")[["tick", "n"]].itertuples(index=False):
+            ready = wait + n
+            sent = min(ready, float(math.floor(rate)))
+            ok = min(sent, float(capacity))
+            out.append((pdf["rater_id"].iloc[0], int(tick), rate, sent, ok))
+            rate = max(floor, ok * (1 + probe)) if sent > ok else min(ceiling, rate * (1 + probe))
+            wait = ready - ok
+        return pd.DataFrame(out, columns=["rater_id", "tick", "rate", "sent", "ok"])
+
+    return ticks.groupBy("rater_id").applyInPandas(run, "rater_id string, tick long, rate double, sent double, ok double")
 
 
 @query("backpressure_rate", f"""WITH RECURSIVE {ticks_sql('rater_id')}, o AS (SELECT *, row_number() OVER (PARTITION BY rater_id ORDER BY tick) AS i FROM tk),

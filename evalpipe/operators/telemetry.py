@@ -10,7 +10,7 @@ from evalpipe.config import DAY, DEFAULT, HOUR, SECOND
 from evalpipe.operators.archive import chain_sql, classify_trace
 from evalpipe.operators.backoff import attempts_sql, run_retries
 from evalpipe.operators.queueing import arrivals, drain, task_departures
-from evalpipe.operators.quality import F_SQL, agree_sql, agreement, features, judged
+from evalpipe.operators.quality import F_SQL, agree_sql, agreement, corr_sql, correlation, judged
 from evalpipe.plans.registry import query
 from evalpipe.sources.tables import table
 from evalpipe.sources.traces import E_SQL, L_SQL, events_trace, orders_trace
@@ -40,11 +40,12 @@ def q_duty_cycle(spark, sf_dir):
     return duty_cycle(busy_events(spark, sf_dir, 10), DAY, "rater_id").withColumn("duty", F.round("duty", 6))
 
 
-@query("duty_cycle_daily", f"WITH {duty_sql('10')} SELECT win, (win + 4) % 7 IN (0, 6) AS weekend, round(sum(duty) / 5, 6) AS duty FROM du GROUP BY ALL")
+@query("duty_cycle_daily", f"WITH {duty_sql('10')} SELECT win, (win + 4) % 7 IN (0, 6) AS weekend, round(sum(duty) / (SELECT count(DISTINCT rater_id) FROM du), 6) AS duty FROM du GROUP BY ALL")
 def duty_cycle_daily(spark, sf_dir):
-    """Mean over all five accelerators, idle ones included, with the weekend marked."""
+    """Mean over all accelerators, idle ones included, with the weekend marked."""
     d = duty_cycle(busy_events(spark, sf_dir, 10), DAY, "rater_id")
-    return d.groupBy("win").agg(F.round(F.sum("duty") / 5, 6).alias("duty")).select("win", ((F.col("win") + 4) % 7).isin(0, 6).alias("weekend"), "duty")
+    every = F.broadcast(d.agg(F.countDistinct("rater_id").alias("every")))  # one row
+    return d.join(every).groupBy("win").agg(F.round(F.sum("duty") / F.first("every"), 6).alias("duty")).select("win", ((F.col("win") + 4) % 7).isin(0, 6).alias("weekend"), "duty")
 
 
 @query("wl_duty", " UNION ALL ".join(f"(WITH {duty_sql(str(k))} SELECT CAST({k} AS BIGINT) AS k, win, round(duty, 6) AS duty FROM du WHERE rater_id = 'click' AND win < 19731)" for k in (1, 10, 60)))
@@ -102,11 +103,11 @@ def wl_qps(spark, sf_dir):
     return qps_stages(spark, sf_dir)
 
 
-@query("hit_qps_latency", _STAGE.format("") + ", hr AS (SELECT day, sum(hits) / sum(requests) AS hit_rate FROM hd GROUP BY ALL) SELECT round(corr(hit_rate, post_cache), 5) AS hit_post_cache, round(corr(hit_rate, incoming), 5) AS hit_incoming, count(*) AS days FROM hr JOIN st USING (day)")
+@query("hit_qps_latency", _STAGE.format("") + f", hr AS (SELECT day, sum(hits) / sum(requests) AS hit_rate FROM hd GROUP BY ALL) SELECT round({corr_sql('hit_rate', 'post_cache')}, 5) AS hit_post_cache, round({corr_sql('hit_rate', 'incoming')}, 5) AS hit_incoming, count(*) AS days FROM hr JOIN st USING (day)")
 def hit_qps_latency(spark, sf_dir):
     c = classified(spark, sf_dir)
     hr = c.groupBy("day").agg((F.count_if("hit") / F.count("*")).alias("hit_rate"))
-    return hr.join(stage_rates(c), "day").agg(F.round(F.corr("hit_rate", "post_cache"), 5).alias("hit_post_cache"), F.round(F.corr("hit_rate", "incoming"), 5).alias("hit_incoming"), F.count("*").alias("days"))
+    return hr.join(stage_rates(c), "day").agg(F.round(correlation("hit_rate", "post_cache"), 5).alias("hit_post_cache"), F.round(correlation("hit_rate", "incoming"), 5).alias("hit_incoming"), F.count("*").alias("days"))
 
 
 _COLD = 19733

@@ -1,5 +1,6 @@
 """Every registered query of the core against its DuckDB twin at the smallest scale."""
 
+import pandas as pd
 import pytest
 
 from evalpipe.plans.catalogue import ORACLES, QUERIES
@@ -9,7 +10,7 @@ SF = "/root/testdata/sf0.001"
 
 def cells(frame):
     def one(v):
-        if v is None or v != v:
+        if pd.isna(v):
             return "null"
         if isinstance(v, bool):
             return str(v)
