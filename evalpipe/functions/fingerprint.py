@@ -24,9 +24,9 @@ def fingerprint(fields: Sequence[Column], model: Column, rater: Column) -> Colum
     return F.sha2(F.concat(*[encoded(c) for c in (model, rater, *fields)]), 256)
 
 
-def fingerprint64(key: Column) -> Column:
-    """A compact key for sorting and bucketing; equality must still compare the full key."""
-    return F.xxhash64(key)
+def compact_key(key: Column) -> Column:
+    """The first 60 bits of a lookup key, for sorting and bucketing; equality must still compare the full key."""
+    return F.conv(F.substring(key, 1, 15), 16, 10).cast("long")
 
 
 def sql_encoded(expr: str) -> str:

@@ -22,14 +22,16 @@ def uniform(task: Column, attempt: Column, salt: str = "r") -> Column:
 
 def run_retries(tasks: DataFrame, p_fail: Column, base_s: float = DEFAULT.backoff_base_s, factor: float = DEFAULT.backoff_factor, cap_s: float = DEFAULT.backoff_cap_s, attempts: int = DEFAULT.max_attempts, salt: str = "r") -> DataFrame:
     """The tasks with attempts used, waited_s and status, after the first attempt that succeeds or all that are allowed.
-    The attempts are a bounded array inside the row: nothing is exploded or shuffled."""
+    The attempts are a bounded array inside the row: nothing is exploded or shuffled, and it is a column of its own, which the
+    planner doesn't repeat in what reads it."""
     tries = F.transform(F.sequence(F.lit(0), F.lit(attempts - 1)), lambda i: uniform(F.col("request_id"), i, salt) >= p_fail)
-    first = F.array_position(tries, True)  # 0: none
+    tasks = tasks.withColumn("__first", F.array_position(tries, True))  # 0: none
+    first = F.col("__first")
     done = first > 0
     used = F.when(done, first).otherwise(attempts).cast("long")
     fails = F.when(done, first - 1).otherwise(attempts - 1).cast("int")
     waits = F.aggregate(F.when(fails > 0, F.sequence(F.lit(0), fails - 1)).otherwise(F.array().cast("array<int>")), F.lit(0.0), lambda a, i: a + backoff_delay(i, base_s, factor, cap_s))
-    return tasks.withColumn("attempts", used).withColumn("waited_s", waits).withColumn("status", F.when(done, "COMPLETED").otherwise("FAILED"))
+    return tasks.withColumn("attempts", used).withColumn("waited_s", waits).withColumn("status", F.when(done, "COMPLETED").otherwise("FAILED")).drop("__first")
 
 
 def apply_deadline(outcomes: DataFrame, deadline_s: float = DEFAULT.deadline_s) -> DataFrame:

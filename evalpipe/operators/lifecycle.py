@@ -6,17 +6,20 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evalpipe.config import DEFAULT, SECOND
-from evalpipe.operators.backoff import attempts_sql, run_retries
+from evalpipe.operators.backoff import attempts_sql, run_retries, uniform
 from evalpipe.plans.registry import query
 from evalpipe.sources.tables import table
 from evalpipe.sources.traces import E_SQL, events_trace
 
 
-def state_log(tasks: DataFrame, p_fail: float = 0.4) -> DataFrame:
-    """Append-only rows: PENDING at the request, then the outcome when its retries end."""
+def state_log(tasks: DataFrame, p_fail: float = 0.4, p_stuck: float = 0.0) -> DataFrame:
+    """Append-only rows: PENDING at the request, then the outcome when its retries end; a share of tasks gets stuck and never
+    ends."""
     o = run_retries(tasks, F.lit(p_fail))
     end = F.col("t") + F.round((F.col("waited_s") + F.col("service_seconds")) * SECOND).cast("long")
     rows = F.array(F.struct(F.lit("PENDING").alias("status"), F.col("t").alias("at")), F.struct(F.col("status").alias("status"), end.alias("at")))
+    if p_stuck:
+        rows = F.when(uniform(F.col("request_id"), F.lit(0), "stuck") < p_stuck, F.slice(rows, 1, 1)).otherwise(rows)
     return o.select("request_id", "workflow_id", "requester_id", "rater_id", F.explode(rows).alias("s")).select("request_id", "workflow_id", "requester_id", "rater_id", "s.status", "s.at")
 
 
@@ -33,17 +36,22 @@ def workflow_status(state: DataFrame) -> DataFrame:
 
 def completions(log: DataFrame, limit_s: Column | None = None, tick_s: int = DEFAULT.checker_tick_s) -> DataFrame:
     """When the checker notifies each workflow: the first tick at or after its last task's end, or after its duration limit,
-    when unfinished tasks count as done."""
-    w = log.groupBy("workflow_id").agg(F.min("at").alias("submitted"), F.max(F.when(F.col("status") != "PENDING", F.col("at"))).alias("done_at"), F.count_if(F.col("status") == "PENDING").alias("tasks"))
+    when unfinished tasks count as done. A task is finished by its first row that isn't PENDING; while any is unfinished the
+    workflow has no done_at and waits for its limit. Rows without a workflow or a time are left out."""
+    ended = F.min(F.when(F.col("status") != "PENDING", F.col("at")))
+    task = log.where("workflow_id IS NOT NULL AND at IS NOT NULL").groupBy("workflow_id", "request_id").agg(F.min("at").alias("asked_at"), ended.alias("ended_at"))
+    w = task.groupBy("workflow_id").agg(F.min("asked_at").alias("submitted"), F.max("ended_at").alias("last"), F.count("ended_at").alias("ended"), F.count("*").alias("tasks"))
+    w = w.select("workflow_id", "submitted", F.when(F.col("ended") == F.col("tasks"), F.col("last")).alias("done_at"), "tasks")
     limit = F.lit(DEFAULT.default_duration_s) if limit_s is None else F.coalesce(limit_s, F.lit(DEFAULT.default_duration_s))
     limit_at = F.col("submitted") + (limit * SECOND).cast("long")
-    closed = F.least("done_at", limit_at)
+    closed = F.least("done_at", limit_at)  # least leaves nulls out
     tick = tick_s * SECOND
-    return w.withColumn("timed_out", F.col("done_at") > limit_at).withColumn("notified_at", (F.ceil(closed / F.lit(tick)) * tick).cast("long"))
+    return w.withColumn("timed_out", F.coalesce(F.col("done_at") > limit_at, F.lit(True))).withColumn("notified_at", (F.ceil(closed / F.lit(tick)) * tick).cast("long"))
 
 
 _LOG = f"""e AS ({E_SQL}), {attempts_sql('e', '0.4')}, lg AS (SELECT request_id, workflow_id, rater_id, 'PENDING' AS status, t AS "at" FROM oc UNION ALL SELECT request_id, workflow_id, rater_id, status, t + CAST(round((waited_s + service_seconds) * 1000000) AS BIGINT) FROM oc), ls AS (SELECT request_id, arg_max(workflow_id, "at") AS workflow_id, arg_max(rater_id, "at") AS rater_id, arg_max(status, "at") AS status, max("at") AS "at" FROM lg GROUP BY ALL)"""
-_DONE = """wd AS (SELECT workflow_id, min("at") AS submitted, max("at") FILTER (status <> 'PENDING') AS done_at, count(*) FILTER (status = 'PENDING') AS tasks FROM lg GROUP BY ALL), nt AS (SELECT *, done_at > submitted + lim AS timed_out, CAST(ceil(least(done_at, submitted + lim) / 60000000) AS BIGINT) * 60000000 AS notified_at FROM (SELECT *, {lim} AS lim FROM wd))"""
+_DONE = """td AS (SELECT workflow_id, request_id, min("at") AS asked_at, min("at") FILTER (status <> 'PENDING') AS ended_at FROM lg GROUP BY ALL), wd AS (SELECT workflow_id, min(asked_at) AS submitted, CASE WHEN count(ended_at) = count(*) THEN max(ended_at) END AS done_at, count(*) AS tasks FROM td GROUP BY ALL), nt AS (SELECT *, coalesce(done_at > submitted + lim, true) AS timed_out, CAST(ceil(least(done_at, submitted + lim) / 60000000) AS BIGINT) * 60000000 AS notified_at FROM (SELECT *, {lim} AS lim FROM wd))"""
+_STUCK = "CAST('0x' || substr(md5(concat_ws('|', CAST(request_id AS VARCHAR), '0', 'stuck')), 1, 8) AS BIGINT) / 4294967296.0"
 
 
 @query("task_latest_state", f"""WITH {_LOG} SELECT request_id, workflow_id, rater_id, status, "at" FROM ls""")
@@ -67,6 +75,12 @@ def workflow_timeout(spark, sf_dir):
     return c.groupBy("timed_out").agg(F.count("*").alias("workflows"), F.round(F.avg((F.col("notified_at") - F.col("submitted")) / 1e6), 4).alias("mean_latency_s"))
 
 
+@query("workflow_stuck", f"WITH {_LOG.replace('lg AS', 'l0 AS', 1).replace('FROM lg', 'FROM l0')}, lg AS (SELECT * FROM l0 WHERE status = 'PENDING' OR {_STUCK} >= 0.05), {_DONE.format(lim='21600000000')} SELECT workflow_id, tasks, submitted, done_at, timed_out, notified_at FROM nt")
+def workflow_stuck(spark, sf_dir):
+    """One task in twenty never ends: its workflow is notified at its limit."""
+    return completions(state_log(events_trace(spark, sf_dir), p_stuck=0.05)).select("workflow_id", "tasks", "submitted", "done_at", "timed_out", "notified_at")
+
+
 _LAT = f"WITH {_LOG}, {_DONE.format(lim='21600000000')}, wr AS (SELECT DISTINCT workflow_id, rater_id FROM lg) SELECT rater_id, submitted // 86400000000 AS day, count(*) AS workflows, round(quantile_cont((notified_at - submitted) / 1e6, 0.75), 4) AS p75_s FROM nt JOIN wr USING (workflow_id) GROUP BY ALL"
 
 
@@ -101,5 +115,3 @@ W_SQL = "wf AS (SELECT o_orderkey AS workflow_id, o_custkey AS requester_id, o_o
 @query("priority_score", f"WITH {W_SQL} SELECT workflow_id, n_queries, score, class FROM ps")
 def q_priority_score(spark, sf_dir):
     return priority_score(workflows(spark, sf_dir)).select("workflow_id", "n_queries", "score", "class")
-
-

@@ -90,7 +90,7 @@ def _requests(spark, sf_dir) -> DataFrame:
     return table(spark, sf_dir, "pages", "page_id", "url").withColumn("rater_id", F.when(F.col("page_id") % 3 == 0, "needs_met").otherwise("page_quality"))
 
 
-_PROMPTED = "x AS (SELECT page_id, CASE WHEN page_id % 3 = 0 THEN 'needs_met' ELSE 'page_quality' END AS rater_id, CASE WHEN page_id % 3 = 0 THEN 'Does ' || url || ' answer ' || b.text || '?' ELSE 'How good is the page ' || url || '?' END AS prompt FROM pages JOIN benchmark b ON page_id % 40 = b.item_id)"
+_PROMPTED = "x AS (SELECT page_id, CASE WHEN page_id % 3 = 0 THEN 'needs_met' ELSE 'page_quality' END AS rater_id, CASE WHEN page_id % 3 = 0 THEN 'Does ' || url || ' answer ' || b.text || '?' ELSE 'How good is the page ' || url || '?' END AS prompt FROM pages LEFT JOIN (SELECT text, row_number() OVER (ORDER BY item_id) - 1 AS r FROM benchmark) b ON page_id % (SELECT count(*) FROM benchmark) = r)"
 
 
 def _dispatched(spark, sf_dir) -> DataFrame:
