@@ -152,7 +152,7 @@ def _ratings(spark, sf_dir) -> DataFrame:
 
 
 _SCORES = f"s AS ({STACKS_SQL}), x AS (SELECT s.*, CAST(l.quality AS DOUBLE) AS rating, 1.0 / rank AS w FROM s LEFT JOIN labels l ON s.result_id = l.doc_id), pq AS (SELECT query_id, stack, sum(w * rating) AS score, count(rating) AS rated, count(*) AS results FROM x GROUP BY ALL)"
-_DELTAS = f"{_SCORES}, d AS (SELECT query_id, sum(score) FILTER (stack = 'base') AS base, sum(score) FILTER (stack = 'test') AS test FROM pq GROUP BY ALL), dd AS (SELECT *, coalesce(test, 0) - coalesce(base, 0) AS delta FROM d)"
+DELTAS_SQL = f"{_SCORES}, d AS (SELECT query_id, sum(score) FILTER (stack = 'base') AS base, sum(score) FILTER (stack = 'test') AS test FROM pq GROUP BY ALL), dd AS (SELECT *, coalesce(test, 0) - coalesce(base, 0) AS delta FROM d)"
 
 
 def _scores(spark, sf_dir, **kw) -> DataFrame:
@@ -176,12 +176,12 @@ def pq_missing_policy(spark, sf_dir):
     return out
 
 
-@query("pq_delta", f"WITH {_DELTAS} SELECT query_id, round(base, 6) AS base, round(test, 6) AS test, round(delta, 6) AS delta FROM dd")
+@query("pq_delta", f"WITH {DELTAS_SQL} SELECT query_id, round(base, 6) AS base, round(test, 6) AS test, round(delta, 6) AS delta FROM dd")
 def pq_delta(spark, sf_dir):
     return delta_score(_scores(spark, sf_dir)).select("query_id", *[F.round(c, 6).alias(c) for c in ("base", "test", "delta")])
 
 
-_WEIGHTS = "smp AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY sha256('s' || CAST(doc_id AS VARCHAR)), doc_id) AS pick FROM documents) WHERE pick <= 40), wt AS (SELECT p.lang AS stratum, n, m, (m / (SELECT count(*) FROM documents)) / (n / (SELECT count(*) FROM smp)) AS weight FROM (SELECT lang, count(*) AS m FROM documents GROUP BY ALL) p JOIN (SELECT lang, count(*) AS n FROM smp GROUP BY ALL) s USING (lang))"
+WEIGHTS_SQL = "smp AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY sha256('s' || CAST(doc_id AS VARCHAR)), doc_id) AS pick FROM documents) WHERE pick <= 40), wt AS (SELECT p.lang AS stratum, n, m, (m / (SELECT count(*) FROM documents)) / (n / (SELECT count(*) FROM smp)) AS weight FROM (SELECT lang, count(*) AS m FROM documents GROUP BY ALL) p JOIN (SELECT lang, count(*) AS n FROM smp GROUP BY ALL) s USING (lang))"
 
 
 def _weights(spark, sf_dir) -> DataFrame:
@@ -189,15 +189,20 @@ def _weights(spark, sf_dir) -> DataFrame:
     return query_weights(sample_queries(d, ["stratum"], "doc_id", 40), d, "stratum")
 
 
-@query("query_weights", f"WITH {_WEIGHTS} SELECT stratum, n, m, round(weight, 6) AS weight FROM wt")
+@query("query_weights", f"WITH {WEIGHTS_SQL} SELECT stratum, n, m, round(weight, 6) AS weight FROM wt")
 def q_query_weights(spark, sf_dir):
     return _weights(spark, sf_dir).withColumn("weight", F.round("weight", 6))
 
 
-@query("pq_total_delta", f"WITH {_DELTAS}, {_WEIGHTS} SELECT round(sum(weight * delta), 6) AS total_sum, round(sum(weight * delta) / sum(weight), 6) AS total_mean, count(*) AS queries FROM dd JOIN wt ON split_part(query_id, '/', 2) = stratum")
-def pq_total_delta(spark, sf_dir):
+def documents_delta(spark, sf_dir) -> DataFrame:
+    """The corrected total over trace P; a query's stratum is its language."""
     d = delta_score(_scores(spark, sf_dir)).withColumn("stratum", F.substring_index("query_id", "/", -1))
-    return total_delta(d, _weights(spark, sf_dir)).select(F.round("total_sum", 6).alias("total_sum"), F.round("total_mean", 6).alias("total_mean"), "queries")
+    return total_delta(d, _weights(spark, sf_dir))
+
+
+@query("pq_total_delta", f"WITH {DELTAS_SQL}, {WEIGHTS_SQL} SELECT round(sum(weight * delta), 6) AS total_sum, round(sum(weight * delta) / sum(weight), 6) AS total_mean, count(*) AS queries FROM dd JOIN wt ON split_part(query_id, '/', 2) = stratum")
+def pq_total_delta(spark, sf_dir):
+    return documents_delta(spark, sf_dir).select(F.round("total_sum", 6).alias("total_sum"), F.round("total_mean", 6).alias("total_mean"), "queries")
 
 
 @query("pq_weight_kinds", f"""WITH s AS ({STACKS_SQL}), x AS (SELECT rank, CAST(l.quality AS DOUBLE) AS r FROM s JOIN labels l ON s.result_id = l.doc_id)

@@ -19,18 +19,23 @@ def class_weight(c: Column) -> Column:
     return F.when(c == "high", 4.0).when(c == "normal", 2.0).otherwise(1.0)
 
 
-def fair_share(demands: DataFrame, capacity: Column | float, by: tuple[str, ...] = ("rater_id",), exact: str = "workflow_id") -> DataFrame:
+def fair_share(demands: DataFrame, capacity: Column | float, by: tuple[str, ...] = ("rater_id",)) -> DataFrame:
     """Weighted max-min share in closed form: in order of demand over weight, theta_i = (C - demands before i) / weights from i
-    on; all get their demand if it fits, otherwise at most max(theta) times their weight. One sort a rater."""
+    on; all get their demand if it fits, otherwise at most max(theta) times their weight. Demands are first summed by their
+    ratio (a tie moves theta in one direction, so its ends suffice); the sort is over ratios, and a row a `by` goes back to
+    the workflows by broadcast. Demands or weights that are null or not positive get nothing."""
     c = F.lit(capacity) if isinstance(capacity, float) else capacity
-    w = Window.partitionBy(*by).orderBy("__r", exact)
+    x = demands.withColumn("__c", c)
+    live = (F.col("demand") > 0) & (F.col("weight") > 0)
+    g = x.where(live).groupBy(*by, (F.col("demand") / F.col("weight")).alias("__r")).agg(F.sum("demand").alias("__d"), F.sum("weight").alias("__w"), F.max("__c").alias("__c"))
+    w = Window.partitionBy(*by).orderBy("__r")
     every = Window.partitionBy(*by)
-    x = demands.withColumn("__c", c).withColumn("__r", F.col("demand") / F.col("weight"))
     before = lambda v: F.sum(v).over(w.rowsBetween(Window.unboundedPreceding, 0)) - F.col(v)
-    x = x.withColumn("__t", (F.col("__c") - before("demand")) / (F.sum("weight").over(every) - before("weight")))
-    theta = F.max("__t").over(every)
-    fits = F.sum("demand").over(every) <= F.col("__c")
-    return x.withColumn("allowed", F.when(fits, F.col("demand")).otherwise(F.least(F.col("demand"), theta * F.col("weight")))).drop("__c", "__r", "__t")
+    g = g.withColumn("__t", (F.col("__c") - before("__d")) / (F.sum("__w").over(every) - before("__w")))
+    level = g.groupBy(*by).agg(F.max("__t").alias("__theta"), (F.sum("__d") <= F.max("__c")).alias("__fits"))
+    x = x.join(F.broadcast(level), [*by], "left")
+    share = F.when(F.col("__fits"), F.col("demand")).otherwise(F.least(F.col("demand"), F.col("__theta") * F.col("weight")))
+    return x.withColumn("allowed", F.when(live, share).otherwise(0.0)).drop("__c", "__theta", "__fits")
 
 
 def traffic_rules(w: DataFrame, demand: DataFrame, load: DataFrame, target: float = 0.9) -> DataFrame:
@@ -57,6 +62,13 @@ def _demand(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     return d, load
 
 
+def _even(spark, sf_dir) -> DataFrame:
+    """Every workflow's share of two fifths of its rater's demand, all weighing alike."""
+    d, load = _demand(spark, sf_dir)
+    c = F.broadcast(load.select("rater_id", (F.col("capacity") * 0.8).alias("c")))
+    return fair_share(d.withColumn("weight", F.lit(1.0)).join(c, "rater_id"), F.col("c"))
+
+
 def _rules(spark, sf_dir) -> DataFrame:
     return traffic_rules(priority_score(workflows(spark, sf_dir)), *_demand(spark, sf_dir))
 
@@ -81,14 +93,12 @@ def rules_user(spark, sf_dir):
     return _rules(spark, sf_dir).groupBy("requester_id").agg(F.count("*").alias("entries"), F.round(F.sum("allowed"), 4).alias("allowed"))
 
 
-_FAIR = f"{_DEMAND}, fx AS (SELECT *, CAST(1 AS DOUBLE) AS weight FROM dm), cp AS (SELECT rater_id, sum(demand) * 0.4 AS c FROM dm GROUP BY ALL), fy AS (SELECT fx.*, c FROM fx JOIN cp USING (rater_id)), {fair_sql('fy', 'c', 'fs')}"
+_FAIR = f"{_DEMAND}, fx AS (SELECT *, CAST(1 AS DOUBLE) AS weight FROM dm), cp AS (SELECT rater_id, sum(demand) * 0.5 * 0.8 AS c FROM dm GROUP BY ALL), fy AS (SELECT fx.*, c FROM fx JOIN cp USING (rater_id)), {fair_sql('fy', 'c', 'fs')}"
 
 
 @query("fair_share", f"WITH {_FAIR} SELECT rater_id, workflow_id, demand, round(allowed, 5) AS allowed FROM fs")
 def q_fair_share(spark, sf_dir):
-    d, _ = _demand(spark, sf_dir)
-    d = d.withColumn("weight", F.lit(1.0)).withColumn("c", F.sum("demand").over(Window.partitionBy("rater_id")) * 0.4)
-    return fair_share(d, F.col("c")).select("rater_id", "workflow_id", "demand", F.round("allowed", 5).alias("allowed"))
+    return _even(spark, sf_dir).select("rater_id", "workflow_id", "demand", F.round("allowed", 5).alias("allowed"))
 
 
 @query("wl_quota_1", f"WITH {_RULES}, au AS (SELECT fs.*, wf.automated FROM fs JOIN wf USING (workflow_id)) SELECT automated, count(*) AS n, round(sum(allowed) / sum(demand), 4) AS served_share FROM au GROUP BY ALL")
@@ -101,10 +111,9 @@ def wl_quota_1(spark, sf_dir):
 @query("wl_quota_2", f"WITH {_FAIR}, big AS (SELECT workflow_id FROM dm GROUP BY ALL ORDER BY sum(demand) DESC, workflow_id LIMIT 1) SELECT workflow_id = (SELECT workflow_id FROM big) AS largest, count(*) AS n, round(sum(allowed) / sum(demand), 4) AS served_share FROM fs GROUP BY ALL")
 def wl_quota_2(spark, sf_dir):
     """The largest workflow against all others: it can't hold them up."""
-    d, _ = _demand(spark, sf_dir)
+    d = _even(spark, sf_dir)
     top = d.groupBy("workflow_id").agg(F.sum("demand").alias("s")).orderBy(F.desc("s"), "workflow_id").limit(1).select(F.col("workflow_id").alias("big"))
-    x = fair_share(d.withColumn("weight", F.lit(1.0)).withColumn("c", F.sum("demand").over(Window.partitionBy("rater_id")) * 0.4), F.col("c"))
-    return x.join(F.broadcast(top)).groupBy((F.col("workflow_id") == F.col("big")).alias("largest")).agg(F.count("*").alias("n"), F.round(F.sum("allowed") / F.sum("demand"), 4).alias("served_share"))
+    return d.join(F.broadcast(top)).groupBy((F.col("workflow_id") == F.col("big")).alias("largest")).agg(F.count("*").alias("n"), F.round(F.sum("allowed") / F.sum("demand"), 4).alias("served_share"))
 
 
 @query("wl_quota_3", f"WITH {_RULES}, us AS (SELECT requester_id, count(DISTINCT workflow_id) AS workflows, sum(allowed) AS a, sum(demand) AS d FROM fs GROUP BY ALL) SELECT workflows, count(*) AS requesters, round(sum(a) / sum(d), 4) AS served_share FROM us GROUP BY ALL")
@@ -132,11 +141,11 @@ def rules_asof(spark, sf_dir):
     return rules_as_of(e, rules)
 
 
-@query("quota_usage", f"WITH e AS ({E_SQL}), c AS (SELECT requester_id, rater_id, t // {DAY} AS day, count(*) AS used FROM e GROUP BY ALL) SELECT rater_id, day, CAST(sum(used) AS BIGINT) AS used, CAST(count(*) * 2 AS BIGINT) AS allocated, CAST(count(*) FILTER (used > 2) AS BIGINT) AS over FROM c GROUP BY ALL")
+@query("quota_usage", f"WITH {_RULES} SELECT rater_id, class, CAST(sum(demand) AS BIGINT) AS used, round(sum(allowed), 4) AS allocated, CAST(count(*) FILTER (demand > allowed + 1e-6) AS BIGINT) AS over FROM fs GROUP BY ALL")
 def quota_usage(spark, sf_dir):
-    """Observed requests of a day against an allocation of two a requester."""
-    c = events_trace(spark, sf_dir).groupBy("requester_id", "rater_id", F.floor(F.col("t") / F.lit(DAY)).cast("long").alias("day")).agg(F.count("*").alias("used"))
-    return c.groupBy("rater_id", "day").agg(F.sum("used").alias("used"), (F.count("*") * 2).alias("allocated"), F.count_if(F.col("used") > 2).alias("over"))
+    """Observed requests against what the traffic rules allocate, and how many workflows ask for more than they are given."""
+    r = _rules(spark, sf_dir)
+    return r.groupBy("rater_id", "class").agg(F.sum("demand").cast("long").alias("used"), F.round(F.sum("allowed"), 4).alias("allocated"), F.count_if(F.col("demand") > F.col("allowed") + 1e-6).alias("over"))
 
 
 def active_workflows(w: DataFrame, tick_us: int, *by: str) -> DataFrame:
@@ -154,9 +163,10 @@ def q_active_workflows(spark, sf_dir):
     return active_workflows(w, 7 * DAY, "priority")
 
 
-@query("quota_ledger", f"WITH r AS ({L_SQL}), u AS (SELECT rater_id, model_id, count(*) AS used FROM r GROUP BY ALL) SELECT rater_id, model_id, 'svc://' || rater_id || '/' || model_id AS url, used, CAST(CAST((SELECT count(*) FROM r) AS BIGINT) // 5 - used AS BIGINT) AS remaining FROM u")
+@query("quota_ledger", f"WITH {_RULES}, al AS (SELECT rater_id, sum(allowed) AS a FROM fs GROUP BY ALL), u AS (SELECT rater_id, model_id, count(*) AS used FROM r GROUP BY ALL) SELECT rater_id, model_id, 'svc://' || rater_id || '/' || model_id AS url, used, round(a / count(*) OVER (PARTITION BY rater_id), 3) AS quota, round(a / count(*) OVER (PARTITION BY rater_id) - used, 3) AS remaining FROM u JOIN al USING (rater_id)")
 def quota_ledger(spark, sf_dir):
-    """A fifth of all requests is each hosted model's quota."""
-    u = orders_trace(spark, sf_dir).groupBy("rater_id", "model_id").agg(F.count("*").alias("used"))
-    all_ = u.agg(F.sum("used").alias("n"))
-    return u.join(F.broadcast(all_)).select("rater_id", "model_id", F.concat(F.lit("svc://"), "rater_id", F.lit("/"), "model_id").alias("url"), "used", (F.floor(F.col("n") / 5) - F.col("used")).cast("long").alias("remaining"))
+    """What the traffic rules let through to a rater is the quota of its hosted models, in equal parts; below zero: refused."""
+    u = orders_trace(spark, sf_dir).groupBy("rater_id", "model_id").agg(F.count("*").alias("used"))  # a row a model
+    a = F.broadcast(_rules(spark, sf_dir).groupBy("rater_id").agg(F.sum("allowed").alias("a")))
+    quota = F.col("a") / F.count("*").over(Window.partitionBy("rater_id"))
+    return u.join(a, "rater_id").select("rater_id", "model_id", F.concat(F.lit("svc://"), "rater_id", F.lit("/"), "model_id").alias("url"), "used", F.round(quota, 3).alias("quota"), F.round(quota - F.col("used"), 3).alias("remaining"))

@@ -7,12 +7,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from evalpipe.config import DAY, DEFAULT, HOUR, SECOND
-from evalpipe.operators.archive import chain_sql, classify_trace
+from evalpipe.operators.archive import chain_sql, classify_trace, replay_counts
 from evalpipe.operators.backoff import attempts_sql, run_retries
 from evalpipe.operators.queueing import arrivals, drain, task_departures
-from evalpipe.operators.quality import F_SQL, agree_sql, agreement, corr_sql, correlation, judged
+from evalpipe.operators.quality import DELTAS_SQL, F_SQL, WEIGHTS_SQL, agree_sql, agreement, corr_sql, correlation, delta_score, documents_delta, folds, judged, per_query_score, query_weights, sample_queries, total_delta, train_rater
 from evalpipe.plans.registry import query
-from evalpipe.sources.tables import table
+from evalpipe.sources.tables import micros, table
 from evalpipe.sources.traces import E_SQL, L_SQL, events_trace, orders_trace
 
 
@@ -63,7 +63,8 @@ _HIT = f"WITH {chain_sql(E_SQL, chr(99) + 'oncat(rater_id, ' + chr(39) + '/' + c
 
 
 def classified(spark, sf_dir) -> DataFrame:
-    return classify_trace(events_trace(spark, sf_dir), ["rater_id", "result_key"], DAY).withColumn("day", F.floor(F.col("t") / F.lit(DAY)).cast("long"))
+    e = events_trace(spark, sf_dir).select("request_id", "rater_id", "result_key", "t")
+    return classify_trace(e, ["rater_id", "result_key"], DAY).withColumn("day", F.floor(F.col("t") / F.lit(DAY)).cast("long"))
 
 
 @query("hit_rate_daily", f"{_HIT} SELECT rater_id, day, requests, hits, round(hits / requests, 6) AS hit_rate FROM hd")
@@ -77,50 +78,7 @@ def wl_hit_rate(spark, sf_dir):
     return classified(spark, sf_dir).where("day < 19731").groupBy("day").agg(F.count("*").alias("requests"), F.round(F.count_if("hit") / F.count("*"), 6).alias("hit_rate"))
 
 
-_STAGE = f"{_HIT}, {{}}st AS (SELECT day, round(sum(requests) / 12 / 86400, 8) AS incoming, round((sum(requests - hits) * 1.5) / 12 / 86400, 8) AS post_cache, round(least(sum(requests - hits), 60) / 12 / 86400, 8) AS to_model FROM hd GROUP BY ALL)"
-
-
-def stage_rates(requests: DataFrame, batch: int = 12, p_fail: float = 1 / 3, capacity_day: int = 60) -> DataFrame:
-    """Requests a second at three stages by day, over the batch size: incoming; after the archive, with the expected
-    retries; and let through by the quota."""
-    g = requests.groupBy("day").agg(F.count("*").alias("n"), F.count_if(~F.col("hit")).alias("miss"))
-    per = lambda c: F.round(c / batch / 86400, 8)
-    return g.select("day", per(F.col("n")).alias("incoming"), per(F.col("miss") * F.lit(1.5)).alias("post_cache"), per(F.least(F.col("miss"), F.lit(capacity_day))).alias("to_model"))
-
-
-_QPS = _STAGE.format("") + " SELECT day, incoming, post_cache, to_model, round(100 * incoming / max(incoming) OVER (), 4) AS incoming_pct, round(100 * post_cache / max(incoming) OVER (), 4) AS post_cache_pct, round(100 * to_model / max(incoming) OVER (), 4) AS to_model_pct FROM st"
-
-
-@query("qps_stages", _QPS)
-def qps_stages(spark, sf_dir):
-    s = stage_rates(classified(spark, sf_dir))
-    peak = F.max("incoming").over(Window.partitionBy())  # over a row a day
-    return s.select("*", *[F.round(100 * F.col(c) / peak, 4).alias(f"{c}_pct") for c in ("incoming", "post_cache", "to_model")])
-
-
-@query("wl_qps", _QPS)
-def wl_qps(spark, sf_dir):
-    return qps_stages(spark, sf_dir)
-
-
-@query("hit_qps_latency", _STAGE.format("") + f", hr AS (SELECT day, sum(hits) / sum(requests) AS hit_rate FROM hd GROUP BY ALL) SELECT round({corr_sql('hit_rate', 'post_cache')}, 5) AS hit_post_cache, round({corr_sql('hit_rate', 'incoming')}, 5) AS hit_incoming, count(*) AS days FROM hr JOIN st USING (day)")
-def hit_qps_latency(spark, sf_dir):
-    c = classified(spark, sf_dir)
-    hr = c.groupBy("day").agg((F.count_if("hit") / F.count("*")).alias("hit_rate"))
-    return hr.join(stage_rates(c), "day").agg(F.round(correlation("hit_rate", "post_cache"), 5).alias("hit_post_cache"), F.round(correlation("hit_rate", "incoming"), 5).alias("hit_incoming"), F.count("*").alias("days"))
-
-
 _COLD = 19733
-_COLD_SQL = f"c0 AS (SELECT *, rater_id || '/' || result_key || '/' || (t >= {_COLD * DAY}) AS kk FROM ({E_SQL}))"
-
-
-@query("wl_cold_day", f"WITH RECURSIVE {_COLD_SQL}, miss AS (SELECT kk, min(t) AS a FROM c0 GROUP BY kk UNION ALL SELECT m.kk, min(c0.t) FROM miss m JOIN c0 ON c0.kk = m.kk AND c0.t > m.a + {DAY} GROUP BY m.kk, m.a), n AS (SELECT t // {DAY} AS day, count(*) AS requests FROM c0 GROUP BY ALL), mm AS (SELECT a // {DAY} AS day, count(*) AS misses FROM miss GROUP BY ALL) SELECT day, requests, coalesce(misses, 0) AS misses, round(1 - coalesce(misses, 0) / requests, 6) AS hit_rate, day = {_COLD} AS cold FROM n LEFT JOIN mm USING (day)")
-def wl_cold_day(spark, sf_dir):
-    """The world changes at the start of one day: entries made before it are invalid, misses rise."""
-    e = events_trace(spark, sf_dir).withColumn("epoch", F.col("t") >= _COLD * DAY)
-    c = classify_trace(e, ["rater_id", "result_key", "epoch"], DAY).withColumn("day", F.floor(F.col("t") / F.lit(DAY)).cast("long"))
-    g = c.groupBy("day").agg(F.count("*").alias("requests"), F.count_if(~F.col("hit")).alias("misses"))
-    return g.withColumn("hit_rate", F.round(1 - F.col("misses") / F.col("requests"), 6)).withColumn("cold", F.col("day") == _COLD)
 
 
 def stages_replayed(requests: DataFrame, batch: int = DEFAULT.batch_size, p_fail: float = 1 / 3) -> DataFrame:
@@ -164,23 +122,32 @@ _RP = replayed_sql(E_SQL, "concat(rater_id, '/', result_key)")
 _PCTS = ", ".join(f"round(100 * {c} / max(incoming) OVER (), 4) AS {c}_pct" for c in ("incoming", "post_cache", "to_model"))
 
 
-@query("qps_replay", f"{_RP} SELECT *, {_PCTS} FROM rp")
-def qps_replay(spark, sf_dir):
-    """What qps_stages takes from constants, replayed."""
+@query("qps_stages", f"{_RP} SELECT *, {_PCTS} FROM rp")
+def qps_stages(spark, sf_dir):
+    """Rates by day at the three stages, also as parts of the peak: retries and the quota's refusals are counted, not assumed."""
     s = stages_replayed(classified(spark, sf_dir))
     peak = F.max("incoming").over(Window.partitionBy())  # over a row a day
     return s.select("*", *[F.round(100 * F.col(c) / peak, 4).alias(f"{c}_pct") for c in ("incoming", "post_cache", "to_model")])
 
 
-@query("hit_qps_latency_replay", f"{_RP} SELECT round(corr(hit_rate, post_cache), 5) AS hit_post_cache, round(corr(hit_rate, p75_hours), 5) AS hit_latency, round(corr(post_cache, p75_hours), 5) AS post_cache_latency, count(*) AS days FROM rp WHERE hit_rate IS NOT NULL")
-def hit_qps_latency_replay(spark, sf_dir):
-    r = lambda a, b: F.round(F.corr(a, b), 5)
+@query("wl_qps", f"{_RP} SELECT round(100 * avg(incoming) / max(incoming), 4) AS incoming_pct, round(100 * avg(post_cache) / max(incoming), 4) AS post_cache_pct, round(100 * avg(to_model) / max(incoming), 4) AS to_model_pct, round(100 * min(to_model) / max(incoming), 4) AS least_to_model_pct, count(*) AS days FROM rp")
+def wl_qps(spark, sf_dir):
+    """The experiment's summary: mean rates of each stage as parts of the incoming peak."""
+    part = lambda c, f=F.avg: F.round(100 * f(c) / F.max("incoming"), 4)
+    return stages_replayed(classified(spark, sf_dir)).agg(*[part(c).alias(f"{c}_pct") for c in ("incoming", "post_cache", "to_model")], part("to_model", F.min).alias("least_to_model_pct"), F.count("*").alias("days"))
+
+
+@query("hit_qps_latency", f"{_RP} SELECT round({corr_sql('hit_rate', 'post_cache')}, 5) AS hit_post_cache, round({corr_sql('hit_rate', 'p75_hours')}, 5) AS hit_latency, round({corr_sql('post_cache', 'p75_hours')}, 5) AS post_cache_latency, count(*) AS days FROM rp WHERE hit_rate IS NOT NULL")
+def hit_qps_latency(spark, sf_dir):
+    """How hit rate, rate after the archive and latency of a day go together."""
+    r = lambda a, b: F.round(correlation(a, b), 5)
     return stages_replayed(classified(spark, sf_dir)).where("hit_rate IS NOT NULL").agg(r("hit_rate", "post_cache").alias("hit_post_cache"), r("hit_rate", "p75_hours").alias("hit_latency"), r("post_cache", "p75_hours").alias("post_cache_latency"), F.count("*").alias("days"))
 
 
-@query("wl_cold_day_replay", replayed_sql(E_SQL, f"concat(rater_id, '/', result_key, '/', t >= {_COLD * DAY})") + f" SELECT *, day = {_COLD} AS cold FROM rp")
-def wl_cold_day_replay(spark, sf_dir):
-    """The cold day through all stages: hit rate, rates and latency."""
+@query("wl_cold_day", replayed_sql(E_SQL, f"concat(rater_id, '/', result_key, '/', t >= {_COLD * DAY})") + f" SELECT *, day = {_COLD} AS cold FROM rp")
+def wl_cold_day(spark, sf_dir):
+    """The world changes at the start of one day and entries made before it are invalid: the day through all stages, with hit
+    rate, rates and latency."""
     e = events_trace(spark, sf_dir).withColumn("epoch", F.col("t") >= _COLD * DAY)
     return stages_replayed(classify_trace(e, ["rater_id", "result_key", "epoch"], DAY)).withColumn("cold", F.col("day") == _COLD)
 
@@ -204,17 +171,21 @@ def q_volume_profile(spark, sf_dir):
     return volume_profile(orders_trace(spark, sf_dir))
 
 
-@query("wl_volume", f"WITH r AS ({L_SQL}) SELECT rater_id, count(*) * 4 AS requests, count(DISTINCT workflow_id) * 4 AS queries FROM r GROUP BY ALL")
+@query("wl_volume", f"WITH {chain_sql(L_SQL, chr(114) + 'esult_key || ' + chr(39) + '/' + chr(39) + ' || rater_id', 90 * DAY)}, n AS (SELECT rater_id, count(*) * 4 AS requests, count(DISTINCT workflow_id) * 4 AS queries FROM r GROUP BY ALL), m AS (SELECT split_part(k, '/', 2) AS rater_id, count(*) AS predictions FROM miss GROUP BY ALL) SELECT rater_id, requests, queries, predictions, CAST(requests - predictions AS BIGINT) AS hits FROM n JOIN m USING (rater_id)")
 def wl_volume(spark, sf_dir):
-    """Four times the trace, by copies that keep workflows apart."""
-    x = orders_trace(spark, sf_dir).select("rater_id", "workflow_id", F.explode(F.sequence(F.lit(0), F.lit(3))).alias("copy"))
-    return x.groupBy("rater_id").agg(F.count("*").alias("requests"), F.count_distinct("workflow_id", "copy").alias("queries"))
+    """Four times the trace, by copies that keep workflows apart, through the archive: repeats across workflows hit."""
+    from evalpipe.operators.raters import fulfil
+
+    r = orders_trace(spark, sf_dir).select("request_id", "workflow_id", "requester_id", "rater_id", "result_key", "t", "service_seconds", F.explode(F.sequence(F.lit(0), F.lit(3))).alias("copy"))
+    r = r.withColumn("workflow_id", F.concat_ws("/", "workflow_id", "copy")).withColumn("request_id", F.concat_ws("/", "request_id", "copy")).drop("copy")
+    x = fulfil(r, ["result_key", "rater_id"]).tasks
+    return x.groupBy("rater_id").agg(F.count("*").alias("requests"), F.count_distinct("workflow_id").alias("queries"), F.count_if(~F.col("hit")).alias("predictions"), F.count_if("hit").alias("hits"))
 
 
 @query("cost_saved", f"WITH {chain_sql(L_SQL, chr(114) + 'esult_key || ' + chr(39) + '/' + chr(39) + ' || rater_id', 90 * DAY)}, fm AS (SELECT r.*, row_number() OVER (PARTITION BY k, tt ORDER BY request_id) = 1 AND EXISTS (SELECT 1 FROM miss WHERE miss.k = r.k AND miss.a = r.tt) AS is_miss FROM r) SELECT rater_id, CAST(sum(service_seconds) FILTER (is_miss) AS DOUBLE) AS spent_s, CAST(sum(service_seconds) FILTER (NOT is_miss) AS DOUBLE) AS avoided_s FROM fm GROUP BY ALL")
 def cost_saved(spark, sf_dir):
     """Accelerator seconds spent on misses and avoided by hits."""
-    c = classify_trace(orders_trace(spark, sf_dir), ["result_key", "rater_id"])
+    c = classify_trace(orders_trace(spark, sf_dir).select("result_key", "rater_id", "t", "request_id", "service_seconds"), ["result_key", "rater_id"])
     return c.groupBy("rater_id").agg(F.sum(F.when(~F.col("hit"), F.col("service_seconds"))).alias("spent_s"), F.sum(F.when(F.col("hit"), F.col("service_seconds"))).alias("avoided_s"))
 
 
@@ -223,13 +194,11 @@ PATTERNS = {"part": ["result_key"], "part_flag": ["result_key", "rater_id"], "pa
 
 @query("wl_patterns", " UNION ALL ".join(f"(WITH {chain_sql(L_SQL, 'concat_ws(' + chr(39) + '/' + chr(39) + ', ' + ', '.join(v) + ')', 90 * DAY, 't_ship')} SELECT '{k}' AS pattern, (SELECT count(*) FROM r) AS requests, (SELECT count(*) FROM r) - count(*) AS hits FROM miss)" for k, v in PATTERNS.items()))
 def wl_patterns(spark, sf_dir):
-    """Finer lookup keys hit less."""
-    out = None
+    """Finer lookup keys hit less. One read of the trace and one shuffle serve all patterns."""
     r = orders_trace(spark, sf_dir, by_ship_date=True)
-    for name, key in PATTERNS.items():
-        x = classify_trace(r.select("request_id", "t", *key), key).agg(F.count("*").alias("requests"), F.count_if("hit").alias("hits")).select(F.lit(name).alias("pattern"), "requests", "hits")
-        out = x if out is None else out.union(x)
-    return out
+    keys = F.array(*[F.struct(F.lit(name).alias("pattern"), F.concat_ws("/", *key).alias("key")) for name, key in PATTERNS.items()])
+    c = replay_counts(r.select("t", F.explode(keys).alias("k")).select("t", "k.pattern", "k.key"), ["pattern", "key"])
+    return c.groupBy("pattern").agg(F.sum("requests").alias("requests"), F.sum("hits").alias("hits"))
 
 
 @query("wl_documents", "SELECT CAST(repeats AS BIGINT) AS repeats, count(*) AS texts FROM (SELECT sha256('2:m1' || '2:pq' || length(text) || ':' || text) AS k, count(*) AS repeats FROM documents GROUP BY ALL) GROUP BY ALL")
@@ -252,31 +221,50 @@ def base_simple_rater(spark, sf_dir):
 
 @query("wl_agreement")
 def wl_agreement(spark, sf_dir):
-    """The stand-in rater, the simple one and the fitted one, against the experts."""
+    """The stand-in rater, the simple one and the fitted one, against the experts, on the fold that the fitted one hasn't seen."""
     from pyspark.ml.functions import vector_to_array
 
-    from evalpipe.operators.quality import train_rater
-
-    j = judged(spark, sf_dir)
-    fitted = train_rater(j).transform(j.drop("score", "ai")).select(F.lit("fitted").alias("rater"), F.col("fitted").cast("int").alias("ai"), vector_to_array("p")[1].alias("score"), "expert")
-    simple = j.select(F.lit("simple").alias("rater"), (F.col("n_chars") >= 300).cast("int").alias("ai"), F.when(F.col("n_chars") >= 300, 0.9).otherwise(0.1).alias("score"), "expert")
-    return agreement(j.select(F.lit("features").alias("rater"), "ai", "score", "expert").union(simple).union(fitted), "rater")
+    j = folds(judged(spark, sf_dir), "doc_id")
+    held = j.where("fold = 0")
+    fitted = train_rater(j.where("fold != 0")).transform(held.drop("score", "ai")).select(F.lit("fitted").alias("rater"), F.col("fitted").cast("int").alias("ai"), vector_to_array("p")[1].alias("score"), "expert")
+    simple = held.select(F.lit("simple").alias("rater"), (F.col("n_chars") >= 300).cast("int").alias("ai"), F.when(F.col("n_chars") >= 300, 0.9).otherwise(0.1).alias("score"), "expert")
+    return agreement(held.select(F.lit("features").alias("rater"), "ai", "score", "expert").union(simple).union(fitted), "rater")
 
 
-@query("wl_quality", f"SELECT l_linestatus AS stack, count(DISTINCT l_orderkey) AS queries, round(sum(l_discount * 10 / l_linenumber), 3) AS score FROM lineitem GROUP BY ALL")
-def wl_quality(spark, sf_dir):
-    """Order lines as results of a query, weighted by their position, on two stacks."""
-    from evalpipe.operators.quality import position_weight
-
-    li = table(spark, sf_dir, "lineitem", "l_orderkey", "l_linenumber", "l_discount", "l_linestatus")
-    return li.groupBy(F.col("l_linestatus").alias("stack")).agg(F.countDistinct("l_orderkey").alias("queries"), F.round(F.sum(F.col("l_discount") * 10 * position_weight(F.col("l_linenumber"))), 3).alias("score"))
+_PER_STRATUM = 200
+_LQ = f"""lr AS (SELECT l_orderkey, l_discount * 10 AS rating, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_discount) AS base, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey, l_discount) AS test FROM lineitem),
+  os AS (SELECT * FROM (SELECT o_orderkey, o_orderpriority AS stratum, row_number() OVER (PARTITION BY o_orderpriority ORDER BY sha256('s' || CAST(o_orderkey AS VARCHAR)), o_orderkey) AS pick FROM orders) WHERE pick <= {_PER_STRATUM}),
+  ow AS (SELECT o_orderpriority AS stratum, (count(*) / (SELECT count(*) FROM orders)) / (any_value(n) / (SELECT count(*) FROM os)) AS weight FROM orders JOIN (SELECT stratum, count(*) AS n FROM os GROUP BY ALL) s ON o_orderpriority = s.stratum GROUP BY ALL),
+  od AS (SELECT o_orderkey, stratum, sum(rating / test) - sum(rating / base) AS delta FROM os JOIN lr ON o_orderkey = l_orderkey GROUP BY ALL)"""
 
 
-@query("base_expert", f"SELECT l_returnflag AS rater_id, count(*) AS ratings, round(count(*) * 3.0 * 86400 / 1e6, 6) AS wait_megaseconds, CAST(count(DISTINCT l_suppkey) AS BIGINT) AS experts FROM lineitem GROUP BY ALL")
+@query("wl_quality", f"WITH {_LQ}, {DELTAS_SQL}, {WEIGHTS_SQL} SELECT 'orders' AS trace, round(sum(weight * delta) / sum(weight), 6) AS mean_delta, count(*) AS queries FROM od JOIN ow USING (stratum) UNION ALL SELECT 'documents', round(sum(weight * delta) / sum(weight), 6), count(*) FROM dd JOIN wt ON split_part(query_id, '/', 2) = stratum")
+def wl_quality(spark, sf_dir):
+    """The top-line quality delta of Test less Base, corrected for sampling, on two traces: documents under two rankings, and
+    orders as queries whose lines are ranked by place and by price, sampled by priority."""
+    li = table(spark, sf_dir, "lineitem", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_discount", "l_extendedprice")
+    tie = ["l_linenumber", "l_partkey", "l_suppkey", "l_discount"]
+    od = table(spark, sf_dir, "orders", "o_orderkey", "o_orderpriority").withColumnRenamed("o_orderpriority", "stratum")
+    sample = sample_queries(od, ["stratum"], "o_orderkey", _PER_STRATUM)
+    x = li.join(sample.select("o_orderkey"), li["l_orderkey"] == F.col("o_orderkey"), "left_semi")
+    rank = lambda *by: F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*by)).cast("long")
+    x = x.select(F.col("l_orderkey").alias("query_id"), (F.col("l_discount") * 10).alias("rating"), rank(*tie).alias("base"), rank(F.desc("l_extendedprice"), *tie).alias("test"))
+    x = x.withColumn("result_id", F.concat_ws("/", "query_id", "base"))
+    results = x.select("query_id", "result_id", F.explode(F.create_map(F.lit("base"), "base", F.lit("test"), "test")).alias("stack", "rank"))
+    deltas = delta_score(per_query_score(results, x.select("result_id", "rating")))
+    deltas = deltas.join(sample.select(F.col("o_orderkey").alias("query_id"), "stratum"), "query_id")
+    of = lambda name, t: t.select(F.lit(name).alias("trace"), F.round("total_mean", 6).alias("mean_delta"), "queries")
+    orders = total_delta(deltas, query_weights(sample, od, "stratum"))
+    return of("orders", orders).union(of("documents", documents_delta(spark, sf_dir)))
+
+
+@query("base_expert", f"WITH p AS (SELECT l_returnflag AS rater_id, l_partkey, avg(l_discount * 10) AS rating, count(*) AS n, max(epoch_us(l_shipdate) + (l_suppkey % 3 + 1) * {DAY}) - min(epoch_us(l_shipdate)) AS w FROM lineitem GROUP BY ALL HAVING count(*) >= 2) SELECT rater_id, count(*) AS rated, CAST(sum(n) AS BIGINT) AS ratings, round(avg(rating), 6) AS mean_rating, round(avg(w / {float(DAY)}), 4) AS mean_wait_days FROM p GROUP BY ALL")
 def base_expert(spark, sf_dir):
-    """Experts alone: each rating takes days."""
-    li = table(spark, sf_dir, "lineitem", "l_returnflag", "l_suppkey")
-    return li.groupBy(F.col("l_returnflag").alias("rater_id")).agg(F.count("*").alias("ratings"), F.round(F.count("*") * 3.0 * 86400 / 1e6, 6).alias("wait_megaseconds"), F.countDistinct("l_suppkey").alias("experts"))
+    """Experts alone: a result's rating is the mean of two experts or more, each of whom takes one to three days; it is there
+    when the last of them is done."""
+    li = table(spark, sf_dir, "lineitem", "l_returnflag", "l_partkey", "l_suppkey", "l_discount", "l_shipdate").withColumn("t", micros("l_shipdate"))
+    g = li.groupBy(F.col("l_returnflag").alias("rater_id"), "l_partkey").agg(F.avg(F.col("l_discount") * 10).alias("rating"), F.count("*").alias("n"), (F.max(F.col("t") + (F.col("l_suppkey") % 3 + 1) * DAY) - F.min("t")).alias("w")).where("n >= 2")
+    return g.groupBy("rater_id").agg(F.count("*").alias("rated"), F.sum("n").alias("ratings"), F.round(F.avg("rating"), 6).alias("mean_rating"), F.round(F.avg(F.col("w") / float(DAY)), 4).alias("mean_wait_days"))
 
 
 @query("base_offline", f"WITH e AS ({E_SQL}) SELECT t // {DAY} AS day, count(*) AS predictions, round(avg(((t // {DAY} + 1) * {DAY} - t) / 3.6e9), 5) AS mean_wait_h FROM e GROUP BY ALL")
@@ -288,11 +276,15 @@ def base_offline(spark, sf_dir):
 
 @query("base_nocache", f"WITH e AS ({E_SQL}) SELECT rater_id, count(*) AS predictions, round(sum(service_seconds), 3) AS seconds FROM e GROUP BY ALL")
 def base_nocache(spark, sf_dir):
-    return events_trace(spark, sf_dir).groupBy("rater_id").agg(F.count("*").alias("predictions"), F.round(F.sum("service_seconds"), 3).alias("seconds"))
+    """The run without its archive: every request is predicted."""
+    from evalpipe.operators.raters import fulfil
+
+    x = fulfil(events_trace(spark, sf_dir), ["rater_id", "result_key"], cache=False).tasks.where("NOT hit")
+    return x.groupBy("rater_id").agg(F.count("*").alias("predictions"), F.round(F.sum("service_seconds"), 3).alias("seconds"))
 
 
 @query("base_server_cache", f"WITH e AS ({E_SQL}), x AS (SELECT rater_id, coalesce(t - lag(t) OVER (PARTITION BY rater_id, result_key ORDER BY t, request_id) <= {HOUR}, false) AS hit FROM e) SELECT rater_id, count(*) AS requests, CAST(count(*) FILTER (hit) AS BIGINT) AS hits FROM x GROUP BY ALL")
 def base_server_cache(spark, sf_dir):
     """A model server's own short-lived cache: an hour, renewed by hits."""
-    c = classify_trace(events_trace(spark, sf_dir), ["rater_id", "result_key"], HOUR, method="renew")
+    c = classify_trace(events_trace(spark, sf_dir).select("request_id", "rater_id", "result_key", "t"), ["rater_id", "result_key"], HOUR, method="renew")
     return c.groupBy("rater_id").agg(F.count("*").alias("requests"), F.count_if("hit").alias("hits"))

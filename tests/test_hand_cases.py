@@ -7,16 +7,18 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from evalpipe.config import DAY
+from evalpipe.config import DAY, HOUR, SECOND
 from evalpipe.functions.fingerprint import canonical_context, fingerprint
-from evalpipe.operators.archive import classify_trace, lookup, purge
+from evalpipe.operators.archive import classify_trace, lookup, purge, replay_counts
 from evalpipe.operators.backoff import backoff_delay
 from evalpipe.operators.joins import asof_join, range_join, salted_join
+from evalpipe.operators.lifecycle import completions
 from evalpipe.operators.modes import replay
 from evalpipe.operators.quality import delta_score, per_query_score, total_delta
 from evalpipe.operators.queueing import drain, drain_priority, make_batches, task_departures
 from evalpipe.operators.quota import fair_share
 from evalpipe.operators.hosting import rebalance, scaling_trace
+from evalpipe.operators.raters import KeyRater, fulfil
 from evalpipe.operators.telemetry import duty_cycle
 
 W = 90 * DAY
@@ -150,6 +152,45 @@ def test_modes_conserve_and_integrated_is_ahead(arrived, capacity):
         assert done_a >= done_b
 
 
+def test_a_stuck_task_holds_its_workflow_open(spark):
+    log = [(1, 1, "PENDING", 0), (1, 2, "PENDING", 0), (1, 1, "COMPLETED", 10), (2, 3, "PENDING", 5), (2, 3, "FAILED", 20), (2, 3, "FAILED", 30), (3, 4, "PENDING", 0), (3, 4, "COMPLETED", 9000), (4, 5, "COMPLETED", 0), (None, 6, "PENDING", 1)]
+    x = spark.createDataFrame([(w, r, s, t * SECOND) for w, r, s, t in log], "workflow_id long, request_id long, status string, at long")
+    got = {r["workflow_id"]: (r["done_at"], r["timed_out"], r["notified_at"], r["tasks"]) for r in completions(x, F.lit(7200.0)).collect()}
+    s = SECOND
+    assert got == {1: (None, True, 7200 * s, 2), 2: (20 * s, False, 60 * s, 1), 3: (9000 * s, True, 7200 * s, 1), 4: (0, False, 0, 1)}
+    assert completions(x.limit(0)).count() == 0
+
+
+def test_the_run_queues_refuses_and_archives(spark):
+    """Five misses in one hour, two an hour delivered and one let through; a sixth request hits."""
+    rows = [(i, 1, 1, "r", i if i < 5 else 0, 100 * HOUR + i, 1.0) for i in range(6)]
+    x = spark.createDataFrame(rows, "request_id long, workflow_id long, requester_id long, rater_id string, result_key long, t long, service_seconds double")
+    run = fulfil(x, ["rater_id", "result_key"], p_fail=0.0, delivery=2, quota=1, raters=[KeyRater("r")])
+    t = {r["request_id"]: r for r in run.tasks.collect()}
+    assert [t[i]["delivered"] for i in range(5)] == [100, 100, 101, 101, 102] and [t[i]["sent"] for i in range(5)] == [100, 101, 102, 103, 104]
+    assert sum(r["refusals"] for r in t.values()) == 6 and t[5]["hit"] and t[5]["ended_at"] == t[5]["t"]
+    assert run.archive.count() == 5 and run.archive.where("rating IS NULL").count() == 0
+    n = run.notices.collect()
+    assert len(n) == 1 and n[0]["done_at"] == 104 * HOUR + SECOND and not n[0]["timed_out"] and n[0]["tasks"] == 6
+
+
+def test_replay_of_counts_equals_replay_of_rows(spark):
+    rng = random.Random(8)
+    x = spark.createDataFrame([(i, rng.choice("abc"), rng.randrange(300)) for i in range(500)], "request_id long, k string, t long")
+    a = {(r["k"], r["t"]): (r["requests"], r["hits"]) for r in replay_counts(x, ["k"], 20).collect()}
+    b = {}
+    for r in classify_trace(x, ["k"], 20).collect():
+        n, h = b.get((r["k"], r["t"]), (0, 0))
+        b[r["k"], r["t"]] = (n + 1, h + r["hit"])
+    assert a == b
+
+
+def test_requests_without_a_time_or_key(spark):
+    x = spark.createDataFrame([(1, None, 5), (2, None, 6), (3, "a", None), (4, "a", 9), (5, "a", 10)], "request_id long, k string, t long")
+    assert {r["request_id"]: r["hit"] for r in classify_trace(x, ["k"], 10).collect()} == {1: False, 2: True, 3: False, 4: False, 5: True}
+    assert classify_trace(x.limit(0), ["k"], 10).count() == 0
+
+
 def test_rebalance(spark):
     x = spark.createDataFrame([("p", "a", 8.0), ("p", "b", 1.0), ("p", "c", 0.0)], "pool string, rater_id string, load double")
     got = {r["rater_id"]: r["replicas"] for r in rebalance(x, 12, "pool").collect()}
