@@ -51,7 +51,7 @@ def completions(log: DataFrame, limit_s: Column | None = None, tick_s: int = DEF
 
 _LOG = f"""e AS ({E_SQL}), {attempts_sql('e', '0.4')}, lg AS (SELECT request_id, workflow_id, rater_id, 'PENDING' AS status, t AS "at" FROM oc UNION ALL SELECT request_id, workflow_id, rater_id, status, t + CAST(round((waited_s + service_seconds) * 1000000) AS BIGINT) FROM oc), ls AS (SELECT request_id, arg_max(workflow_id, "at") AS workflow_id, arg_max(rater_id, "at") AS rater_id, arg_max(status, "at") AS status, max("at") AS "at" FROM lg GROUP BY ALL)"""
 DONE_SQL = """td AS (SELECT workflow_id, request_id, min("at") AS asked_at, min("at") FILTER (status <> 'PENDING') AS ended_at FROM lg GROUP BY ALL), wd AS (SELECT workflow_id, min(asked_at) AS submitted, CASE WHEN count(ended_at) = count(*) THEN max(ended_at) END AS done_at, count(*) AS tasks FROM td GROUP BY ALL), nt AS (SELECT *, coalesce(done_at > submitted + lim, true) AS timed_out, CAST(ceil(least(done_at, submitted + lim) / 60000000) AS BIGINT) * 60000000 AS notified_at FROM (SELECT *, {lim} AS lim FROM wd))"""
-_STUCK = "CAST('0x' || substr(md5(concat_ws('|', CAST(request_id AS VARCHAR), '0', 'stuck')), 1, 8) AS BIGINT) / 4294967296.0"
+STUCK_SQL = "CAST('0x' || substr(md5(concat_ws('|', CAST(request_id AS VARCHAR), '0', 'stuck')), 1, 8) AS BIGINT) / 4294967296.0"
 
 
 @query("task_latest_state", f"""WITH {_LOG} SELECT request_id, workflow_id, rater_id, status, "at" FROM ls""")
@@ -75,7 +75,7 @@ def workflow_timeout(spark, sf_dir):
     return c.groupBy("timed_out").agg(F.count("*").alias("workflows"), F.round(F.avg((F.col("notified_at") - F.col("submitted")) / 1e6), 4).alias("mean_latency_s"))
 
 
-@query("workflow_stuck", f"WITH {_LOG.replace('lg AS', 'l0 AS', 1).replace('FROM lg', 'FROM l0')}, lg AS (SELECT * FROM l0 WHERE status = 'PENDING' OR {_STUCK} >= 0.05), {DONE_SQL.format(lim='21600000000')} SELECT workflow_id, tasks, submitted, done_at, timed_out, notified_at FROM nt")
+@query("workflow_stuck", f"WITH {_LOG.replace('lg AS', 'l0 AS', 1).replace('FROM lg', 'FROM l0')}, lg AS (SELECT * FROM l0 WHERE status = 'PENDING' OR {STUCK_SQL} >= 0.05), {DONE_SQL.format(lim='21600000000')} SELECT workflow_id, tasks, submitted, done_at, timed_out, notified_at FROM nt")
 def workflow_stuck(spark, sf_dir):
     """One task in twenty never ends: its workflow is notified at its limit."""
     return completions(state_log(events_trace(spark, sf_dir), p_stuck=0.05)).select("workflow_id", "tasks", "submitted", "done_at", "timed_out", "notified_at")
