@@ -229,7 +229,8 @@ def _packed(docs: DataFrame) -> DataFrame:
             texts = [None if t is None else zlib.compress(t.encode(), 1) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.binary())], ["doc_id", "packed"])
 
-    return docs.select("doc_id", "text").where("doc_id IS NOT NULL").mapInArrow(pack, "doc_id long, packed binary")
+    packed = docs.select("doc_id", "text").where("doc_id IS NOT NULL").mapInArrow(pack, "doc_id long, packed binary")
+    return packed.where("doc_id IS NOT NULL")  # once more, as an inner join would add it to one of the two plans alone
 
 
 def _unpacked(arr: pa.Array) -> pa.Array:
@@ -460,7 +461,8 @@ def remove_repeats(docs: DataFrame, scratch: Scratch, span: int = SPAN, key: str
     first = own.groupBy("name_a", "name_b", "n_words").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     classed = with_groups(own, first, ["name_a", "name_b", "n_words"], "copies", total)
     rep_of = classed.select("doc_id", "rep").distinct()  # a batch lists its first document of equal ones, the smallest stands for all
-    shared = _settle(signatures(docs, span)).join(rep_of, "doc_id").groupBy(F.col("rep").alias("doc_id")).agg(F.collect_set("name").alias("symbols"))
+    held = _settle(signatures(docs, span)).groupBy("doc_id").agg(F.collect_set("name").alias("names"))
+    shared = held.join(rep_of, "doc_id").groupBy(F.col("rep").alias("doc_id")).agg(F.flatten(F.collect_list("names")).alias("symbols"))
     copies = classed.where("rep < doc_id").select("doc_id", F.col("name_a").alias("name"), F.lit(0).alias("lo"), (F.col("n_words") - span + 1).cast("int").alias("hi")).distinct()
     marks = repeated(contexts(packed, shared, span), span).union(copies).groupBy("doc_id").agg(F.collect_list(F.struct("name", "lo", "hi")).alias("marks"))
     rows = packed.join(marks, "doc_id", "left").select("doc_id", "packed", "marks")
