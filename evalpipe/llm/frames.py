@@ -70,7 +70,8 @@ def with_groups(rows: DataFrame, groups: DataFrame, on: list[str], count: str, t
     hot = groups.where(big).select(*on, *[F.col(c).alias(f"__hot_{c}") for c in vals])
     salt = F.when(F.col(f"__hot_{count}").isNull(), F.lit(0).cast("long")).otherwise(F.monotonically_increasing_id() + 1)
     x = rows.join(F.broadcast(hot), on, "left").withColumn("__salt", salt)
-    y = x.join(groups.where(~big).withColumn("__salt", F.lit(0).cast("long")), [*on, "__salt"], "left")
+    zero = F.pmod(F.col(count), F.lit(1)).cast("long")  # a literal would be taken out of the join's keys, and the salt with it
+    y = x.join(groups.where(~big).withColumn("__salt", zero), [*on, "__salt"], "left")
     return y.select(*rows.columns, *[F.coalesce(f"__hot_{c}", c).alias(c) for c in vals])
 
 
