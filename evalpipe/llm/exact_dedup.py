@@ -150,9 +150,9 @@ def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int
     return shipped.repartition("digest").mapInArrow(fold, f"text_sha256 string, keep_id {kind.simpleString()}, group_size long")
 
 
-def _told(docs: DataFrame, rows: DataFrame, key: str, text: str, budget: int) -> DataFrame:
+def _told(docs: DataFrame, rows: DataFrame, key: str, text: str, budget: int, spread: list[str] | None = None) -> DataFrame:
     """rows, which have text_sha256, with keep_id and group_size."""
-    return with_groups(rows, groups(docs, key, text, budget), ["text_sha256"], "group_size", docs.count())
+    return with_groups(rows, groups(docs, key, text, budget), ["text_sha256"], "group_size", docs.count(), spread)
 
 
 def exact_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int = BUDGET_BYTES) -> DataFrame:
@@ -167,7 +167,7 @@ def drop_exact_copies(docs: DataFrame, key: str = "doc_id", text: str = "text",
     own = docs.columns
     d = docs.toDF(*[f"c{i}" for i in range(len(own))])
     k, t = f"c{own.index(key)}", f"c{own.index(text)}"
-    told = _told(d, d.withColumn("text_sha256", F.sha2(F.coalesce(F.col(t), F.lit("")), 256)), k, t, budget)
-    nth = F.row_number().over(Window.partitionBy(k, "text_sha256").orderBy(F.xxhash64(*d.columns)))
+    told = _told(d, d.withColumn("text_sha256", F.sha2(F.coalesce(F.col(t), F.lit("")), 256)), k, t, budget, [k])
+    nth = F.row_number().over(Window.partitionBy("text_sha256", "__salt", k).orderBy(F.xxhash64(*d.columns)))
     kept = told.where(F.col(k).eqNullSafe(F.col("keep_id"))).withColumn("nth", nth)
     return kept.where("nth = 1").select(*d.columns).toDF(*own)

@@ -61,18 +61,19 @@ def append(df: DataFrame, fields: list[T.StructField], fn: Callable[[Iterator[pa
 HOT_GROUPS = 10_000
 
 
-def with_groups(rows: DataFrame, groups: DataFrame, on: list[str], count: str, total: int) -> DataFrame:
+def with_groups(rows: DataFrame, groups: DataFrame, on: list[str], count: str, total: int, spread: list[str] | None = None) -> DataFrame:
     """Left join of rows with a row a group, spread evenly however large a group is. Groups of more than a 10,000th of all
     `total` rows, hence less than 10,000 of them, are broadcast; their rows then take a salt, so that the shuffle for all
-    others spreads them too. groups: on, count and further columns."""
+    others spreads them too: by row, or by the columns `spread`, when rows that agree in them stay together and `__salt` is kept,
+    so that a window by on, __salt and them needs no further shuffle. groups: on, count and further columns."""
     vals = [c for c in groups.columns if c not in on]
     big = F.col(count) * HOT_GROUPS > total
     hot = groups.where(big).select(*on, *[F.col(c).alias(f"__hot_{c}") for c in vals])
-    salt = F.when(F.col(f"__hot_{count}").isNull(), F.lit(0).cast("long")).otherwise(F.monotonically_increasing_id() + 1)
+    salt = F.when(F.col(f"__hot_{count}").isNull(), F.lit(0).cast("long")).otherwise(F.xxhash64(*spread) if spread else F.monotonically_increasing_id() + 1)
     x = rows.join(F.broadcast(hot), on, "left").withColumn("__salt", salt)
     zero = F.pmod(F.col(count), F.lit(1)).cast("long")  # a literal would be taken out of the join's keys, and the salt with it
     y = x.join(groups.where(~big).withColumn("__salt", zero), [*on, "__salt"], "left")
-    return y.select(*rows.columns, *[F.coalesce(f"__hot_{c}", c).alias(c) for c in vals])
+    return y.select(*rows.columns, *(["__salt"] if spread else []), *[F.coalesce(f"__hot_{c}", c).alias(c) for c in vals])
 
 
 def shared_dir(spark: SparkSession) -> str:

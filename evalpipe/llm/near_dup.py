@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evalpipe.llm.components import components
-from evalpipe.llm.frames import CHUNK_BYTES, Scratch, chunks, text_buffer, with_groups
+from evalpipe.llm.frames import Scratch, chunks, text_buffer, with_groups
 from evalpipe.llm.words import LOWER, SPACE_SEP, TO_LOWER, hashes, name, spans, whole, window_codes, windows, word_codes
 
 WORDS, PERCENT = 5, 80
@@ -66,7 +66,7 @@ def overlaps(left: pa.Array, right: pa.Array, k: int = WORDS) -> tuple[np.ndarra
     """Sizes of intersection and union of the sets of each pair of texts, by their words."""
     sides = [text_buffer(left), text_buffer(right)]
     inter, union = np.zeros(len(left), np.int64), np.zeros(len(left), np.int64)
-    for lo, hi in chunks(sides[0][1] + sides[1][1], 2 * CHUNK_BYTES):
+    for lo, hi in chunks(sides[0][1] + sides[1][1]):
         parts = [buf[off[lo] : off[hi]] for buf, off in sides]
         ends = [off[lo + 1 : hi + 1] - off[lo] for _, off in sides]
         buf, m = LOWER[np.concatenate(parts)], hi - lo

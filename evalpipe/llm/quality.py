@@ -175,7 +175,7 @@ def score(docs: DataFrame, model: QualityModel, text: str = "text") -> DataFrame
         m = held.value
         for b in batches:
             buf, off = text_buffer(b.column(place))
-            parts = [m.scores(buf[off[lo] : off[hi]], off[lo : hi + 1] - off[lo]) for lo, hi in chunks(off, 1 << 18)]
+            parts = [m.scores(buf[off[lo] : off[hi]], off[lo : hi + 1] - off[lo]) for lo, hi in chunks(off, 1 << 17)]
             s = np.concatenate(parts) if parts else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(s, pa.float64()), pa.array((s >= ACCEPT).astype(np.int32), pa.int32())], [*b.schema.names, "score", "predicted"])
 
