@@ -27,6 +27,8 @@ from evalpipe.llm.frames import Scratch
 from evalpipe.llm.tokens import tokenizer, widened
 
 ROOM = 2048
+#: Packing comes last in a pipeline, beside what earlier stages left in memory.
+CACHE_CHUNKS = 200_000
 
 
 class SumIndex:
@@ -112,7 +114,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, room: int = ROOM, end_id: int =
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tok = tokenizer(tokenizer_path)
+        tok = tokenizer(tokenizer_path, CACHE_CHUNKS)
         end, width = np.array([end_id], tok.dtype).tobytes(), tok.dtype.itemsize
         for b in batches:
             rows: list[tuple] = []

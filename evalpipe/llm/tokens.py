@@ -94,9 +94,9 @@ class TextTokenizer:
 
 
 @lru_cache(2)
-def tokenizer(path: str) -> TextTokenizer:
+def tokenizer(path: str, cache: int = CACHE_CHUNKS) -> TextTokenizer:
     """One a worker process; the path must be there on every machine."""
-    return TextTokenizer(path)
+    return TextTokenizer(path, cache)
 
 
 def widened(raw: bytes, dtype: np.dtype) -> bytes:
