@@ -19,14 +19,15 @@ from __future__ import annotations
 import pickle
 import shutil
 import tempfile
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
+from typing import Any
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
+from pyspark.sql import types as T
 
-from evalpipe.llm.frames import with_groups
+from evalpipe.llm.frames import CHUNK_BYTES, with_groups
 
 BUDGET_BYTES = 64 << 20
 FANOUT = 16
@@ -48,19 +49,19 @@ class OpenTable:
             i = (i + 1) & self.mask
         return i
 
-    def fold(self, digest: bytes, text: str, top: int | None, n: int, room: bool) -> bool:
+    def fold(self, digest: bytes, text: str, top: Any, n: int, room: bool, pick: Callable[[Any, Any], Any], size: int) -> bool:
         """Folds a record into its row; a new row is made only if there is room. False: not taken."""
         i = self._slot(digest, text)
         if (k := self.slots[i]) >= 0:
             r = self.rows[k]
-            r[2] = top if r[2] is None else r[2] if top is None else max(r[2], top)
+            r[2] = pick(r[2], top)
             r[3] += n
             return True
         if not room:
             return False
         self.slots[i] = len(self.rows)
         self.rows.append([digest, text, top, n])
-        self.bytes += len(text) + 120
+        self.bytes += len(text) + size + 120
         if 2 * len(self.rows) > self.mask:
             self.mask = 2 * self.mask + 1
             self.slots = [-1] * (self.mask + 1)
@@ -75,12 +76,18 @@ class OpenTable:
         return i
 
 
-def grace_fold(records: Iterable[tuple[bytes, str, int | None, int]], budget: int = BUDGET_BYTES, level: int = 0) -> Iterator[list]:
-    """Rows [digest, text, largest id, count] of distinct contents; memory stays near the budget."""
+def larger(a: Any, b: Any) -> Any:
+    """The larger id; null is below all."""
+    return b if a is None else a if b is None else max(a, b)
+
+
+def grace_fold(records: Iterable[tuple[bytes, str, Any, int]], budget: int = BUDGET_BYTES, level: int = 0, pick: Callable[[Any, Any], Any] = larger, size: Callable[[Any], int] = lambda _: 0) -> Iterator[list]:
+    """Rows [digest, text, what `pick` leaves of the third values, count] of distinct contents; memory stays near the budget,
+    in which a third value takes `size` bytes."""
     table, files, folder = OpenTable(), {}, None
     try:
         for digest, text, top, n in records:
-            if not table.fold(digest, text, top, n, table.bytes < budget or not table.rows):
+            if not table.fold(digest, text, top, n, table.bytes < budget or not table.rows, pick, size(top)):
                 if folder is None:
                     folder = tempfile.mkdtemp(prefix="grace-")
                 b = (digest[(8 + level // 2) % len(digest)] >> (4 * (level % 2))) % FANOUT
@@ -92,7 +99,7 @@ def grace_fold(records: Iterable[tuple[bytes, str, int | None, int]], budget: in
         for f in files.values():
             f.close()
         for b in files:
-            yield from grace_fold(_read(f"{folder}/{b}"), budget, level + 1)
+            yield from grace_fold(_read(f"{folder}/{b}"), budget, level + 1, pick, size)
     finally:
         if folder:
             for f in files.values():
@@ -150,24 +157,64 @@ def groups(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int
     return shipped.repartition("digest").mapInArrow(fold, f"text_sha256 string, keep_id {kind.simpleString()}, group_size long")
 
 
-def _told(docs: DataFrame, rows: DataFrame, key: str, text: str, budget: int, spread: list[str] | None = None) -> DataFrame:
-    """rows, which have text_sha256, with keep_id and group_size."""
-    return with_groups(rows, groups(docs, key, text, budget), ["text_sha256"], "group_size", docs.count(), spread)
-
-
 def exact_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int = BUDGET_BYTES) -> DataFrame:
     """One row per document: its id, keep_id, group_size, kept, text_sha256. The join carries no texts."""
     mine = docs.select(F.col(key), F.sha2(F.coalesce(F.col(text), F.lit("")), 256).alias("text_sha256"))
-    out = _told(docs, mine, key, text, budget)
+    out = with_groups(mine, groups(docs, key, text, budget), ["text_sha256"], "group_size", docs.count())
     return out.select(key, "keep_id", "group_size", F.col(key).eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
 
 
+def _order(row: tuple) -> tuple:
+    """Of two rows of one content the one whose order is larger stays."""
+    return (row[0] is not None, 0 if row[0] is None else row[0], -row[1])
+
+
 def drop_exact_copies(docs: DataFrame, key: str = "doc_id", text: str = "text", budget: int = BUDGET_BYTES) -> DataFrame:
-    """The documents that stay, with all their columns; of repeated rows one stays."""
+    """The documents that stay, with all their columns; of repeated rows one stays.
+
+    The other columns travel with their text, so that all cross the network once, less the copies within a batch."""
     own = docs.columns
     d = docs.toDF(*[f"c{i}" for i in range(len(own))])
     k, t = f"c{own.index(key)}", f"c{own.index(text)}"
-    told = _told(d, d.withColumn("text_sha256", F.sha2(F.coalesce(F.col(t), F.lit("")), 256)), k, t, budget, [k])
-    nth = F.row_number().over(Window.partitionBy("text_sha256", "__salt", k).orderBy(F.xxhash64(*d.columns)))
-    kept = told.where(F.col(k).eqNullSafe(F.col("keep_id"))).withColumn("nth", nth)
-    return kept.where("nth = 1").select(*d.columns).toDF(*own)
+    names = d.columns
+    others = [c for c in names if c != t]
+    hashed = [F.to_json(F.struct(f.name)) if "map<" in f.dataType.simpleString() else F.col(f.name) for f in d.schema]  # maps have no hash
+    full = F.coalesce(F.col(t), F.lit(""))
+    rows = d.select(full.alias("text"), F.unhex(F.sha2(full, 256)).alias("digest"), F.col(k).alias("id"), F.xxhash64(*hashed).alias("tie"), F.struct(*others, F.col(t).isNull().alias("null")).alias("rest"))
+
+    def combine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            best: dict[str, tuple[tuple, int]] = {}
+            for i, (content, *row) in enumerate(zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)):
+                order = _order(row)
+                if content not in best or order > best[content][0]:
+                    best[content] = (order, i)
+            yield b.take(pa.array([i for _, i in best.values()], pa.int64()))
+
+    def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        types: dict[str, pa.DataType] = {}
+
+        def records() -> Iterator[tuple]:
+            for b in batches:
+                if not types:
+                    types.update({t: b.schema.field(0).type}, **{f.name: f.type for f in b.schema.field(4).type})
+                rest = (pickle.dumps(r, 5) for r in b.column(4).to_pylist())
+                for content, digest, i, tie, r in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), rest, strict=True):
+                    yield digest, content, (i, tie, r), 1
+
+        def batch(out: list[dict]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([r[c] for r in out], types[c]) for c in names], names)
+
+        out, held = [], 0
+        for _, content, row, _ in grace_fold(records(), budget, 0, lambda a, b: max(a, b, key=_order), lambda row: len(row[2])):
+            r = pickle.loads(row[2])  # noqa: S301  pickled by this task
+            out.append(r | {t: None if r["null"] else content})
+            held += len(content) + len(row[2])
+            if held > CHUNK_BYTES:
+                yield batch(out)
+                out, held = [], 0
+        if out:
+            yield batch(out)
+
+    kept = rows.mapInArrow(combine, rows.schema).repartition("digest").mapInArrow(fold, T.StructType([T.StructField(f.name, f.dataType) for f in d.schema]))
+    return kept.toDF(*own)

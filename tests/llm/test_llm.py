@@ -571,6 +571,19 @@ def test_exact_with_clashing_names_and_ties(spark):
     assert got == [(0, "", "x"), (5, "t", "u")] and {tuple(r) for r in kept.collect()} == {tuple(r) for r in exact_dedup.drop_exact_copies(x.repartition(3)).collect()}
 
 
+def test_exact_keeps_columns_of_every_type(spark):
+    x = spark.sql("""SELECT id AS doc_id, if(id % 50 = 0, NULL, concat('t', id % 40)) AS text, timestamp_micros(id * 86399000001) AS a, date_add(DATE'2020-01-01', CAST(id AS INT)) AS b,
+        CAST(id / 7 AS DECIMAL(20, 5)) AS c, array(id, NULL) AS d, map('k', id) AS e, named_struct('x', id, 'y', CAST(NULL AS STRING)) AS f, CAST('z' AS BINARY) AS g, id % 2 = 0 AS h,
+        CAST(timestamp_micros(id) AS TIMESTAMP_NTZ) AS i, CAST(id AS TINYINT) AS j, CAST(NULL AS INT) AS k, make_dt_interval(CAST(id AS INT)) AS l, sqrt(id) AS m FROM range(120)""")
+    kept = exact_dedup.drop_exact_copies(x.repartition(7), budget=500)
+    plan = kept._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1 and "Join" not in plan
+    last = {}
+    for r in x.collect():
+        last[r["text"] or ""] = r
+    assert kept.dtypes == x.dtypes and sorted(kept.collect(), key=lambda r: r["doc_id"]) == sorted(last.values(), key=lambda r: r["doc_id"])
+
+
 def test_exact_group_of_a_third(spark):
     rows = [(i, "same" if i % 3 == 0 else f"t{i}") for i in range(900)]
     got = {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact_dedup.exact_classes(spark.createDataFrame(rows, "doc_id long, text string").repartition(5)).collect()}
