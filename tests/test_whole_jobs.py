@@ -124,3 +124,18 @@ def test_keys_and_prompts_use_the_whole_benchmark(spark, big):
     want = big.sql("SELECT page_id, 'Does ' || url || ' answer ' || text || '?' AS prompt FROM pages JOIN (SELECT text, row_number() OVER (ORDER BY item_id) - 1 AS r FROM benchmark) ON page_id % (SELECT count(*) FROM benchmark) = r WHERE page_id % 3 = 0").fetchall()
     assert sorted(tuple(r) for r in p.where("rater_id = 'needs_met'").select("page_id", "prompt").collect()) == sorted(want)
     assert p.count() == 2500
+
+
+def test_ranges_are_counted_without_pairs(spark):
+    """Repeated points and keys, ranges that end on a point, are empty or lie in bins without points, null ends; 100,000 equal points under
+    20,000 equal ranges would be two billion pairs."""
+    from evalpipe.operators.joins import range_counts, range_join
+
+    rng = random.Random(5)
+    p = spark.createDataFrame([(rng.choice([None, *range(-20, 60), 500]),) for _ in range(400)], "t long")
+    spans = [(rng.choice([None, *range(30)]), a, a and a + rng.choice([-3, 0, 1, 7, 40, 900])) for a in (rng.choice([None, *range(-30, 700)]) for _ in range(200))] + [(None, 3, 9)]
+    r = spark.createDataFrame(spans, "k long, a long, z long")
+    want = {x["k"]: x["n"] for x in range_join(p, r, "t", "a", "z", 10).groupBy("k").agg(F.count("*").alias("n")).collect()}
+    assert {x["k"]: x["n"] for x in range_counts(p, r, "k", "t", "a", "z", 10).collect()} == want and None in want
+    many = range_counts(spark.range(100_000).select(F.lit(5).cast("long").alias("t")), spark.range(20_000).selectExpr("id AS k", "0L AS a", "6L AS z"), "k", "t", "a", "z", 10)
+    assert many.agg(F.count("*"), F.min("n"), F.max("n")).first()[:] == (20_000, 100_000, 100_000)
