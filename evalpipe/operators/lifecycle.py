@@ -12,15 +12,16 @@ from evalpipe.sources.tables import table
 from evalpipe.sources.traces import E_SQL, events_trace
 
 
-def state_log(tasks: DataFrame, p_fail: float = 0.4, p_stuck: float = 0.0) -> DataFrame:
+def state_log(tasks: DataFrame, p_fail: float = 0.4, p_stuck: float = 0.0, keep: tuple[str, ...] = ()) -> DataFrame:
     """Append-only rows: PENDING at the request, then the outcome when its retries end; a share of tasks gets stuck and never
-    ends."""
+    ends. keep: further columns of tasks to carry."""
     o = run_retries(tasks, F.lit(p_fail))
     end = F.col("t") + F.round((F.col("waited_s") + F.col("service_seconds")) * SECOND).cast("long")
     rows = F.array(F.struct(F.lit("PENDING").alias("status"), F.col("t").alias("at")), F.struct(F.col("status").alias("status"), end.alias("at")))
     if p_stuck:
         rows = F.when(uniform(F.col("request_id"), F.lit(0), "stuck") < p_stuck, F.slice(rows, 1, 1)).otherwise(rows)
-    return o.select("request_id", "workflow_id", "requester_id", "rater_id", F.explode(rows).alias("s")).select("request_id", "workflow_id", "requester_id", "rater_id", "s.status", "s.at")
+    names = ["request_id", "workflow_id", "requester_id", "rater_id", *keep]
+    return o.select(*names, F.explode(rows).alias("s")).select(*names, "s.status", "s.at")
 
 
 def latest_state(log: DataFrame) -> DataFrame:
