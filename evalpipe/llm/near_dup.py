@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evalpipe.llm.components import components
-from evalpipe.llm.frames import Scratch, chunks, text_buffer, with_groups
+from evalpipe.llm.frames import Scratch, chunks, sieve, text_buffer, with_groups
 from evalpipe.llm.words import LOWER, SPACE_SEP, TO_LOWER, hashes, name, spans, whole, window_codes, windows, word_codes
 
 WORDS, PERCENT = 5, 80
@@ -419,8 +419,9 @@ def _classes(docs: DataFrame, prof: DataFrame, scratch: Scratch, k: int, percent
     by_id = node.select("doc_id", "rep", "sketch").dropDuplicates(["doc_id", "rep"])
     lists = posts.join(by_id, "doc_id").select("token", F.col("rep").alias("doc_id"), "n", "pos", "sketch")
     found = scratch.keep(candidate_pairs(lists.withColumn("comp", F.col("doc_id")), percent, every=False), "pairs")
-    wanted = found.select(F.col("a").alias("rep")).union(found.select("b")).distinct()
-    texts = scratch.keep(docs.join(wanted.hint("merge"), docs["doc_id"] == wanted["rep"], "left_semi").select(F.col("doc_id").alias("rep"), "text").dropDuplicates(["rep"]), "texts")
+    in_pairs = lambda pairs: pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct()
+    wanted = scratch.keep(in_pairs(found), "wanted")
+    texts = scratch.keep(sieve(docs, "doc_id", wanted).join(wanted.hint("merge"), docs["doc_id"] == wanted["rep"], "left_semi").select(F.col("doc_id").alias("rep"), "text").dropDuplicates(["rep"]), "texts")
     links = scratch.keep(verify(found, texts, k, percent).select("a", "b"), "verified")
     comp = components(links, scratch)
     # only sets with a candidate, in lists that still hold two components, are read again, and only then get their sketches
@@ -432,12 +433,13 @@ def _classes(docs: DataFrame, prof: DataFrame, scratch: Scratch, k: int, percent
     sketches = by_id.select(F.col("rep").alias("doc_id"), "sketch").dropDuplicates(["doc_id"])
     more = scratch.keep(candidate_pairs(after.join(sketches.hint("merge"), "doc_id"), percent, every=True).join(found, ["a", "b"], "left_anti"), "more")
     scratch.drop(posts, found)
-    all_links = links.union(verify(more, texts, k, percent).select("a", "b"))
+    again = scratch.keep(in_pairs(more), "wanted")
+    all_links = links.union(verify(more, sieve(texts, "rep", again), k, percent).select("a", "b"))
     final = components(all_links, scratch)
     out = node.join(final, node["rep"] == final["node"], "left")
     blank = own.where("n = 0 OR doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
     done = scratch.keep(out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "rep").alias("component_id")).union(blank), "classes")
-    scratch.drop(prof, node, texts, links, more)
+    scratch.drop(prof, node, texts, links, more, wanted, again)
     return done
 
 
