@@ -40,3 +40,10 @@ def test_batches_hold_every_request_once(spark, duck):
     got = QUERIES["op_udtf_batches"](spark, SF).toPandas()
     assert got["request_id"].is_unique and len(got) == duck.sql("SELECT count(*) FROM events").fetchall()[0][0]
     assert got.groupby(["requester_id", "batch"]).size().max() <= 8
+
+
+def test_schedules_are_those_of_the_tables_tasks(spark, duck):
+    """A row an attempt of every request of the events, up to the eighth."""
+    got = QUERIES["backoff_schedule"](spark, SF)
+    assert got.select("request_id").distinct().count() == duck.sql("SELECT count(*) FROM events").fetchall()[0][0]
+    assert {r[0]: r[1:] for r in got.select("attempt", "delay_s", "waited_s").distinct().collect()} == {i: (min(30.0 * 2**i, 1800.0), sum(min(30.0 * 2**j, 1800.0) for j in range(i + 1))) for i in range(8)}
