@@ -47,3 +47,8 @@ def test_schedules_are_those_of_the_tables_tasks(spark, duck):
     got = QUERIES["backoff_schedule"](spark, SF)
     assert got.select("request_id").distinct().count() == duck.sql("SELECT count(*) FROM events").fetchall()[0][0]
     assert {r[0]: r[1:] for r in got.select("attempt", "delay_s", "waited_s").distinct().collect()} == {i: (min(30.0 * 2**i, 1800.0), sum(min(30.0 * 2**j, 1800.0) for j in range(i + 1))) for i in range(8)}
+
+
+def test_chains_hold_every_task_of_the_table(spark, duck):
+    got = QUERIES["op_recursive"](spark, SF).toPandas()
+    assert (got.groupby("i")["tasks"].sum() == duck.sql("SELECT count(*) FROM lineitem").fetchall()[0][0]).all() and sorted(set(got["i"])) == list(range(10))
