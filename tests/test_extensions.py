@@ -52,3 +52,9 @@ def test_schedules_are_those_of_the_tables_tasks(spark, duck):
 def test_chains_hold_every_task_of_the_table(spark, duck):
     got = QUERIES["op_recursive"](spark, SF).toPandas()
     assert (got.groupby("i")["tasks"].sum() == duck.sql("SELECT count(*) FROM lineitem").fetchall()[0][0]).all() and sorted(set(got["i"])) == list(range(10))
+
+
+def test_the_rate_source_lets_every_request_in(spark, duck):
+    got = QUERIES["op_stream_rate"](spark, SF).toPandas()
+    assert sorted(got["request_id"]) == [r[0] for r in duck.sql("SELECT event_id FROM events ORDER BY 1").fetchall()]
+    assert got["tick"].min() == 0 and got["tick"].max() == 30 * 24 - 1
