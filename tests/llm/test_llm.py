@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import os
 import random
 import re
 import zlib
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 
 from evalpipe.llm import decontaminate, exact_dedup, language_id, licenses, near_dup, packing, quality, substring_dedup, token_store, warc
 from evalpipe.llm.components import components
-from evalpipe.llm.frames import Scratch, text_buffer
+from evalpipe.llm.frames import RELEASE, Scratch, text_buffer
 from evalpipe.llm.words import SPACE_SEP, hashes, spans, windows
 
 SF = "/root/testdata/sf0.001"
@@ -664,3 +665,23 @@ def test_pipeline_against_plain_stages(spark, docs):
     out = corpus_pipeline.run(spark, SF)
     got = {r["doc_id"]: r["n"] for r in out.groupBy("doc_id").agg(F.sum("length").alias("n")).collect()}
     assert got == {i: len(e) + 1 for i, e in zip(rows, encodings(list(rows.values())), strict=True)}
+
+
+def shuffle_files(spark):
+    """Names of the shuffle files that the session holds on disk."""
+    blocks = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    return {f for d in blocks.localDirs() for _, _, files in os.walk(d.getPath()) for f in files if f.startswith("shuffle_")}
+
+
+def test_kept_tables_leave_no_shuffle_files(spark):
+    """The shuffles of a join and an aggregate go with the write; its frame can be run again, and the session's setting is as before."""
+    before = spark.conf.get(RELEASE, None)
+    rows = spark.range(20_000).withColumn("g", F.col("id") % 700)
+    df = rows.groupBy("g").count().hint("merge").join(rows.hint("merge"), "g").groupBy("count").agg(F.sum("id").alias("s"))
+    old = shuffle_files(spark)
+    kept = Scratch(spark).keep(df, "sums")
+    assert not shuffle_files(spark) - old
+    assert sorted(kept.collect()) == sorted(df.collect()) == sorted(Scratch(spark).keep(df, "sums").collect())
+    with pytest.raises(Exception):
+        Scratch(spark).keep(rows.repartition(3).select(F.raise_error(F.lit("no"))), "bad")
+    assert spark.conf.get(RELEASE, None) == before
